@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from canopy.llm import exact_dedup, html_extract, mixing, packing, quality_classifier, quality_rules, secret_scan, token_counts, toxicity
+from canopy.llm import exact_dedup, html_extract, mixing, ngram_join, packing, quality_classifier, quality_rules, secret_scan, token_counts, toxicity
 
 QUERIES = {
     "op1_mixing": mixing.query,
+    "op2_ngram_join": ngram_join.query,
     "op3_packing": packing.query,
     "op4_quality_classifier": quality_classifier.query,
     "op5_toxicity": toxicity.query,
@@ -17,5 +18,6 @@ QUERIES = {
 }
 SQL = {
     "op1_mixing": mixing.SQL,
+    "op2_ngram_join": ngram_join.SQL,
     "op7_exact_dedup": exact_dedup.SQL,
 }
