@@ -29,6 +29,8 @@ SHARD_SLOTS = 1024
 ROUNDS = 8
 SEED = "mix"
 CHUNK = 1024
+#: Slots generated by a task, and tasks at most.
+TASK_SLOTS, MOST_TASKS = 32_768, 20_000
 
 
 def permuted(x: str, n: str, tag: str, rounds: int = ROUNDS) -> Column:
@@ -72,8 +74,9 @@ def plan(sizes: DataFrame, weights: tuple[float, ...] = WEIGHTS, cap: int = CAP,
 def slots(plan: DataFrame, shard_slots: int = SHARD_SLOTS) -> DataFrame:
     """One row per output slot: shard, place, rank, block."""
     s = plan.where("quota > 0").select("rank", "n_blocks", "quota", "first_slot", "n_slots", F.explode(F.expr(f"sequence(0L, (quota - 1) div {CHUNK})")).alias("part"))
-    # a hot source's slots are generated by many tasks
-    s = s.repartition("rank", "part").withColumn("k", F.explode(F.expr(f"sequence(part * {CHUNK}, least(quota, (part + 1) * {CHUNK}) - 1)")))
+    # a hot source's slots are generated by many tasks; a stated count, as rows here are few but each stands for much work
+    total = plan.agg(F.max("n_slots")).first()[0] or 0
+    s = s.repartition(max(1, min(MOST_TASKS, total // TASK_SLOTS)), "rank", "part").withColumn("k", F.explode(F.expr(f"sequence(part * {CHUNK}, least(quota, (part + 1) * {CHUNK}) - 1)")))
     s = s.withColumn("place", permuted("first_slot + k", "n_slots", f"'{SEED}', 'slots'"))
     s = s.withColumn("block", permuted("pmod(k, n_blocks)", "n_blocks", f"'{SEED}', rank, k div n_blocks"))
     return s.select(F.expr(f"place div {shard_slots}").alias("shard"), "place", "rank", "block")
@@ -102,7 +105,8 @@ def mixed_sizes(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, cap: int
     """One row per document: doc_id, size, source_size, target, taken (words that the mix takes, repeats counted)."""
     p, parts = pieces(docs, weights, cap, block_words)
     takes = slots(p).groupBy(F.col("rank").alias("t_rank"), F.col("block").alias("t_block")).agg(F.count(F.lit(1)).alias("times"))
-    met = parts.join(takes, (F.col("rank") == F.col("t_rank")) & (F.col("block") == F.col("t_block")), "left")
+    # the size of ``takes`` can't be seen from the small plan it comes from: without the hint it would be broadcast
+    met = parts.join(takes.hint("merge"), (F.col("rank") == F.col("t_rank")) & (F.col("block") == F.col("t_block")), "left")
     row = ["rank", "bkt", "row_no", "doc_id", "size", "source_size", "target"]
     taken = F.coalesce(F.sum(F.col("n_words") * F.col("times")), F.lit(0)).cast("long").alias("taken")
     return met.groupBy(*row).agg(taken).select("doc_id", "size", "source_size", "target", "taken")
@@ -123,7 +127,7 @@ def mixed_rows(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, cap: int =
     if "n_chars" in docs.columns:
         each = each.withColumn("n_chars", F.length("text").cast("long"))
     s = slots(p, shard_slots)
-    return each.join(s, (F.col("c_rank") == F.col("rank")) & (F.col("c_block") == F.col("block"))).select(*docs.columns, "shard", "place")
+    return each.join(s.hint("merge"), (F.col("c_rank") == F.col("rank")) & (F.col("c_block") == F.col("block"))).select(*docs.columns, "shard", "place")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
