@@ -51,15 +51,16 @@ def chunk_table(rows: DataFrame) -> DataFrame:
 
 def exact_duplicates(docs: DataFrame, id_bits: int = 64) -> DataFrame:
     """One row per document: doc_id, keep_id, group_size, kept, text_sha256."""
-    rows = cut(recipes(docs, id_bits))
+    rows = cut(recipes(docs, id_bits).withColumn("recipe_key", F.md5(F.concat_ws(",", F.col("recipe").cast("array<string>")))))
     clash = chunk_table(rows).where(~F.col("verified")).limit(1).count()
     key = ["recipe", "text_sha256"] if clash else ["recipe"]
+    rows = rows.withColumn("recipe_key", F.concat("recipe_key", "text_sha256")) if clash else rows
     # the most code points first, then the smallest doc_id
     best = F.max(F.struct(F.col("n_chars"), (-F.col("doc_id")).alias("neg_id"))).alias("best")
-    groups = rows.groupBy(*key).agg(F.count(F.lit(1)).alias("group_size"), best)
-    groups = groups.select(*key, "group_size", (-F.col("best.neg_id")).alias("keep_id"))
-    # a hot group is one row here; the many rows on the other side are split at run time (skew join)
-    out = rows.select("doc_id", "text_sha256", "recipe").join(groups, key)
+    groups = rows.groupBy(*key).agg(F.count(F.lit(1)).alias("group_size"), best, F.first("recipe_key").alias("recipe_key"))
+    groups = groups.select("recipe_key", "group_size", (-F.col("best.neg_id")).alias("keep_id"))
+    # a hot group is one row here; the join has exchanges of its own, so the many rows on the other side are split at run time
+    out = rows.select("doc_id", "text_sha256", "recipe_key").join(groups, "recipe_key")
     return out.select("doc_id", "keep_id", "group_size", (F.col("doc_id") == F.col("keep_id")).alias("kept"), "text_sha256")
 
 
