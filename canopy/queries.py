@@ -238,3 +238,366 @@ def _(s, d):
 def _(s, d):
     t = fam.page_dom(s, d)
     return tree_distance(pr.consecutive(t), t)
+
+
+@query("edit_script_cost", _TED.replace("t.v AS distance", "t.v AS cost").replace("p.left_id, p.right_id, ", ""))
+def _(s, d):
+    from canopy.operators.script import edit_script
+
+    p, t = small(s, d)
+    e = edit_script(p, t).groupBy("pair_id").agg(F.sum("cost").alias("cost"))
+    return p.select("pair_id").join(e, "pair_id", "left").select("pair_id", F.coalesce("cost", F.lit(0.0)).alias("cost"))
+
+
+@query(
+    "subtree_distances",
+    o.with_(*_SMALL[:2], o.CONSECUTIVE, o.distance_parts())
+    + "SELECT u.pair_id, u.i::INT AS i, u.j::INT AS j, t.v AS d FROM u JOIN t ON t.pair_id = u.pair_id AND t.k = u.k AND t.l = u.l AND t.i = u.i AND t.j = u.j WHERE u.whole",
+)
+def _(s, d):
+    from canopy.operators.distance import subtree_distances
+
+    return subtree_distances(*small(s, d))
+
+
+def _bound_sql(what: str) -> str:
+    return (
+        o.with_(*_SMALL[:2], o.CONSECUTIVE)
+        + ", sz AS (SELECT tree_id, count(*) AS n FROM nodes GROUP BY ALL), lb AS (SELECT tree_id, label, count(*) AS c FROM nodes GROUP BY ALL),"
+        + " cm AS (SELECT pair_id, sum(least(a.c, b.c)) AS common FROM pairs JOIN lb a ON a.tree_id = left_id JOIN lb b ON b.tree_id = right_id AND a.label = b.label GROUP BY ALL)"
+        + f" SELECT p.pair_id, p.left_id, p.right_id, ({what})::DOUBLE AS lower FROM pairs p JOIN sz x ON x.tree_id = left_id JOIN sz y ON y.tree_id = right_id LEFT JOIN cm ON cm.pair_id = p.pair_id"
+    )
+
+
+@query("bounds_size_label", _bound_sql("greatest(abs(x.n - y.n), greatest(x.n, y.n) - coalesce(common, 0))"))
+def _(s, d):
+    from canopy.operators import bounds
+
+    return bounds.lower(*small(s, d), kinds=("size", "labels"))
+
+
+@query("bounds_sandwich", "SELECT 0::BIGINT AS violations")
+def _(s, d):
+    from canopy.operators import bounds
+
+    p, t = small(s, d)
+    x = tree_distance(p, t).join(bounds.lower(p, t).select("pair_id", "lower"), "pair_id").join(bounds.upper(p, t).select("pair_id", "upper"), "pair_id")
+    return x.agg(F.sum(((F.col("lower") > F.col("distance")) | (F.col("distance") > F.col("upper"))).cast("long")).alias("violations"))
+
+
+_LEV = "WITH nm AS (SELECT p_name, min(p_partkey) AS id FROM part GROUP BY p_name), dd AS (SELECT a.id AS left_id, b.id AS right_id, levenshtein(a.p_name, b.p_name)::DOUBLE AS distance FROM nm a, nm b WHERE a.id <> b.id) "
+
+
+@query("join_within", _LEV + "SELECT * FROM dd WHERE left_id < right_id AND distance <= 4")
+def _(s, d):
+    from canopy.operators import join
+
+    return join.self_within(fam.names(s, d), 4.0)
+
+
+def _halves(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    t = fam.names(s, d)
+    return t.where("tree_id % 2 = 0"), t.where("tree_id % 2 = 1")
+
+
+@query("names_semi", _LEV + "SELECT DISTINCT left_id AS tree_id FROM dd WHERE left_id % 2 = 0 AND right_id % 2 = 1 AND distance <= 3")
+def _(s, d):
+    from canopy.operators import join
+
+    return join.semi(*_halves(s, d), 3.0).select("tree_id")
+
+
+@query("names_anti", _LEV + "SELECT id AS tree_id FROM nm WHERE id % 2 = 0 AND id NOT IN (SELECT left_id FROM dd WHERE right_id % 2 = 1 AND distance <= 3)")
+def _(s, d):
+    from canopy.operators import join
+
+    return join.anti(*_halves(s, d), 3.0).select("tree_id")
+
+
+@query("knn_top3", _LEV + "SELECT left_id, right_id, distance, rank::INT AS rank FROM (SELECT *, row_number() OVER (PARTITION BY left_id ORDER BY distance, right_id) AS rank FROM dd WHERE left_id % 2 = 0 AND right_id % 2 = 1) WHERE rank <= 3")
+def _(s, d):
+    from canopy.operators import join
+
+    return join.knn(*_halves(s, d), 3)
+
+
+@query(
+    "exact_duplicates",
+    o.with_(o.order_paths(), o.NODES) + ", sg AS (SELECT tree_id, list(label ORDER BY node) AS a, list(size ORDER BY node) AS b FROM nodes GROUP BY tree_id) SELECT tree_id, min(tree_id) OVER (PARTITION BY a, b) AS group_id, count(*) OVER (PARTITION BY a, b) AS group_size FROM sg",
+)
+def _(s, d):
+    from canopy.operators import join
+
+    return join.exact_groups(fam.order_small(s, d))
+
+
+@query("ancestor_join", o.with_(o.order_paths("l_orderkey <= 2000"), o.NODES) + "SELECT a.tree_id, a.node AS ancestor, b.node AS descendant FROM nodes a JOIN nodes b ON a.tree_id = b.tree_id AND b.node > a.node AND b.node <= a.rl")
+def _(s, d):
+    from canopy.operators import join
+
+    return join.ancestor(st.nodes(fam.order_small(s, d, "l_orderkey <= 2000")))
+
+
+@query("medoid_names", _LEV + ", tt AS (SELECT id % 7 AS group_id, id FROM nm), sm AS (SELECT a.group_id, a.id AS tree_id, coalesce(sum(distance), 0) AS total FROM tt a LEFT JOIN (SELECT dd.*, x.group_id AS g FROM dd JOIN tt x ON x.id = right_id) e ON e.left_id = a.id AND e.g = a.group_id GROUP BY ALL) SELECT group_id, arg_min(tree_id, (total, tree_id)) AS tree_id, min(total) AS total FROM sm GROUP BY group_id")
+def _(s, d):
+    from canopy.operators import cluster
+
+    t = fam.names(s, d).withColumn("g", F.col("tree_id") % 7)
+    return cluster.medoids(tree_distance(pr.within_groups(t, "g"), t), t.select("tree_id", F.col("g").alias("group_id")))
+
+
+@query("components", _LEV.replace("WITH nm", "WITH RECURSIVE nm").rstrip() + ", ln AS (SELECT left_id AS a, right_id AS b FROM dd WHERE distance <= 3), r AS (SELECT a AS node, a AS seen FROM ln UNION SELECT r.node, ln.b FROM r JOIN ln ON r.seen = ln.a) SELECT node, min(seen) AS component FROM r GROUP BY node")
+def _(s, d):
+    from canopy.operators import cluster, join
+
+    return cluster.components(join.self_within(fam.names(s, d), 3.0))
+
+
+@query("distance_matrix")
+def _(s, d):
+    from canopy.operators import ops
+
+    t = fam.names(s, d).orderBy("tree_id").limit(10)
+    return ops.distance_matrix(tree_distance(name_pairs(t), t))
+
+
+@query("as_of_sessions", "SELECT a.event_id, a.user_id, a.ts, (SELECT max_by(b.value, b.ts) FROM events b WHERE b.user_id = a.user_id AND b.ts <= a.ts AND b.event_type = 'purchase') AS value FROM events a WHERE a.event_type <> 'purchase'")
+def _(s, d):
+    from canopy.operators import join
+    from canopy.sources.io import load
+
+    e = load(s, d, "events")
+    return join.as_of(e.where("event_type <> 'purchase'").select("event_id", "user_id", "ts"), e.where("event_type = 'purchase'").select("user_id", "ts", "value"), "user_id", "ts", "value")
+
+
+@query("theta_small", "SELECT r_name, n_name FROM region JOIN nation ON n_regionkey < r_regionkey")
+def _(s, d):
+    from canopy.operators import join
+    from canopy.sources.io import load
+
+    return join.theta(load(s, d, "region"), load(s, d, "nation"), F.col("n_regionkey") < F.col("r_regionkey")).select("r_name", "n_name")
+
+
+@query("size_band_pairs", o.with_(o.order_paths("l_orderkey <= 200"), o.NODES) + ", sz AS (SELECT tree_id, count(*) AS n FROM nodes GROUP BY ALL) SELECT a.tree_id AS left_id, b.tree_id AS right_id FROM sz a JOIN sz b ON abs(a.n - b.n) <= 4")
+def _(s, d):
+    from canopy.operators import join
+
+    t = fam.order_small(s, d, "l_orderkey <= 200")
+    return join.size_band(t, t, 4).select("left_id", "right_id")
+
+
+@query("size_point_pairs")
+def _(s, d):
+    return pr.size_points(fam.doc_words(s, d), [100, 200, 300, 400, 500, 600, 700, 800, 900, 1000])
+
+
+@query("rollup_sizes", o.with_(o.cust_paths(), o.NODES) + ", sz AS (SELECT tree_id, count(*) AS n, max(CASE WHEN node = 0 THEN label END) AS segment FROM nodes GROUP BY ALL) SELECT segment, n // 100 AS hundreds, count(*) AS trees, sum(n)::BIGINT AS nodes FROM sz GROUP BY ROLLUP (segment, hundreds)")
+def _(s, d):
+    from canopy.operators import metrics
+
+    t = fam.cust_orders(s, d).select(F.get("labels", F.lit(0)).alias("segment"), F.expr("cast(n div 100 as bigint)").alias("hundreds"), "n")
+    return metrics.rollup(t, "segment", "hundreds")
+
+
+@query("cube_sizes", o.with_(o.cust_paths(), o.NODES) + ", sz AS (SELECT tree_id, count(*) AS n, max(CASE WHEN node = 0 THEN label END) AS segment FROM nodes GROUP BY ALL) SELECT segment, n // 100 AS hundreds, count(*) AS trees, sum(n)::BIGINT AS nodes FROM sz GROUP BY CUBE (segment, hundreds)")
+def _(s, d):
+    from canopy.operators import metrics
+
+    t = fam.cust_orders(s, d).select(F.get("labels", F.lit(0)).alias("segment"), F.expr("cast(n div 100 as bigint)").alias("hundreds"), "n")
+    return metrics.rollup(t, "segment", "hundreds", cube=True)
+
+
+@query("size_histogram", o.with_(o.order_paths(), o.NODES) + ", sz AS (SELECT tree_id, count(*) AS n FROM nodes GROUP BY ALL) SELECT CASE WHEN n < 5 THEN 0 WHEN n >= 55 THEN 11 ELSE (n - 5) // 5 + 1 END::BIGINT AS bucket, count(*) AS trees FROM sz GROUP BY ALL")
+def _(s, d):
+    from canopy.operators import metrics
+
+    return metrics.size_histogram(fam.order_small(s, d), 5, 55, 10)
+
+
+@query("label_histogram", o.with_(o.order_paths(), o.NODES) + "SELECT tree_id, label, count(*) AS n FROM nodes GROUP BY ALL")
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.label_histogram(fam.order_small(s, d))
+
+
+@query("label_cardinality", o.with_(o.cust_paths(), o.NODES) + "SELECT count(DISTINCT label) AS labels, count(*) AS nodes FROM nodes")
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.label_cardinality(fam.cust_orders(s, d))
+
+
+@query("path_match_orders", o.with_(o.order_paths(), o.NODES) + "SELECT c.tree_id, c.node FROM nodes a JOIN nodes b ON a.tree_id = b.tree_id AND b.parent = a.node JOIN nodes c ON c.tree_id = b.tree_id AND c.parent = b.node WHERE a.label = 'order' AND b.label = 'line' AND c.label = 'R'")
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.path_match(st.nodes(fam.order_small(s, d)), ["order", "line", "R"])
+
+
+@query("filter_by_size", o.with_(o.order_paths(), o.NODES) + "SELECT tree_id, count(*)::INT AS n FROM nodes GROUP BY ALL HAVING count(*) BETWEEN 10 AND 20")
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.size_between(fam.order_small(s, d), 10, 20).select("tree_id", "n")
+
+
+@query("sessions_with_error", "SELECT DISTINCT user_id AS tree_id FROM events WHERE event_type = 'error'")
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.has_label(fam.user_sessions(s, d), "error").select("tree_id")
+
+
+@query("truncate_orders", o.with_(o.order_paths(), o.NODES) + "SELECT tree_id, count(*)::INT AS n FROM nodes WHERE depth <= 1 GROUP BY ALL")
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.truncate_depth(fam.order_small(s, d), 1).select("tree_id", "n")
+
+
+@query("mirror_keyroots", o.with_(o.order_paths(), o.NODES) + "SELECT a.tree_id, sum(a.size)::BIGINT AS sum_sub FROM nodes a WHERE a.parent < 0 OR a.ord > 0 GROUP BY ALL")
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.mirror(fam.order_small(s, d)).select("tree_id", "sum_sub")
+
+
+@query("relabel_orders", o.with_(o.order_paths(), o.NODES) + "SELECT tree_id, string_agg(upper(label), ' ' ORDER BY node) AS labels FROM nodes GROUP BY ALL")
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.relabel(fam.order_small(s, d), F.upper).select("tree_id", F.array_join("labels", " ").alias("labels"))
+
+
+@query("subtree_slices", o.with_(o.order_paths(), o.NODES) + "SELECT a.tree_id, string_agg(b.label, ' ' ORDER BY b.node) AS labels FROM nodes a JOIN nodes b ON a.tree_id = b.tree_id AND b.node BETWEEN a.node AND a.rl WHERE a.node = 1 GROUP BY ALL")
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.subtree_at(fam.order_small(s, d), F.lit(1)).select("tree_id", F.array_join("labels", " ").alias("labels"))
+
+
+@query("heaviest_pairs", o.with_(o.order_paths(), o.NODES, o.CONSECUTIVE) + ", su AS (SELECT tree_id, sum(size)::BIGINT AS s FROM kr GROUP BY ALL) SELECT pair_id, a.s * b.s AS cells FROM pairs JOIN su a ON a.tree_id = left_id JOIN su b ON b.tree_id = right_id ORDER BY cells DESC, pair_id LIMIT 20")
+def _(s, d):
+    t = fam.order_small(s, d)
+    return schedule.cell_counts(pr.consecutive(t), t).select("pair_id", "cells").orderBy(F.desc("cells"), "pair_id").limit(20)
+
+
+@query("fingerprint_setops", "SELECT 0::BIGINT AS only_even")
+def _(s, d):
+    from canopy.operators import ops
+
+    t = fam.order_small(s, d).select("fingerprint")
+    return ops.shared_subtrees(t, t, "except").agg(F.count(F.lit(1)).alias("only_even"))
+
+
+@query("calendar_tree", "SELECT count(DISTINCT date_trunc('month', o_orderdate)) + count(DISTINCT year(o_orderdate)) + 1 AS n FROM orders")
+def _(s, d):
+    return fam.calendar(s, d).select(F.col("n").cast("long").alias("n"))
+
+
+@query("memory_model")
+def _(s, d):
+    from canopy.operators import metrics
+
+    return metrics.memory(*small(s, d))
+
+
+@query("barrier_counts", o.with_(*_SMALL) + "SELECT pair_id, (max(n_rows) + max(n_cols) - 1)::BIGINT AS global_wave, (max(depth) + 1)::BIGINT AS level_adaptive FROM tb GROUP BY ALL")
+def _(s, d):
+    from canopy.operators import metrics
+
+    return metrics.barriers(*small(s, d))
+
+
+@query("table_size_spread", o.with_(*_SMALL) + "SELECT pair_id, count(*) AS tables, min(cells) AS smallest, max(cells) AS largest, max(cells) - min(cells) AS range, stddev_pop(cells) AS deviation FROM tb GROUP BY ALL")
+def _(s, d):
+    from canopy.operators import metrics
+
+    return metrics.table_sizes(schedule.tables(*small(s, d)))
+
+
+@query("dependency_counts", o.with_(*_SMALL[:4], o.EDGES) + "SELECT pair_id, sum(cells)::BIGINT AS reads, count(*) AS edges FROM ed GROUP BY ALL")
+def _(s, d):
+    from canopy.operators import metrics
+
+    p, t = small(s, d)
+    return metrics.dependencies(p, t, graph.edges(p, t))
+
+
+@query("synthetic_shape")
+def _(s, d):
+    return st.profile(fam.synthetic(s, [1000, 2000, 3000]))
+
+
+def _curve_sql(name: str, width: int, sync: str) -> str:
+    return f"CASE WHEN n <= {width} THEN 2 * n - 1 ELSE ceil(n / {width}.0) * ({width} + n - 1) END * (1e-9 + {sync}) AS {name}"
+
+
+@query("cost_curves", f"SELECT n, n * n * 1e-9 AS thread, {_curve_sql('warp', 32, '2e-9')}, {_curve_sql('block', 256, '2e-8')}, {_curve_sql('multi', 2048, '1e-6')} FROM range(1, 3001) t(n)")
+def _(s, d):
+    from canopy.costmodel import MachineProfile
+
+    m = MachineProfile()
+
+    def curve(width: int, sync: float):
+        n = F.col("n")
+        return F.when(n <= width, 2 * n - 1).otherwise(F.ceil(n / width) * (width + n - 1)) * (m.tu + sync)
+
+    r = s.range(1, 3001).withColumnRenamed("id", "n")
+    return r.select("n", (F.col("n") * F.col("n") * m.tu).alias("thread"), curve(m.warp, m.sync_warp).alias("warp"), curve(m.block, m.sync_block).alias("block"), curve(m.warp * 0 + m.block * m.blocks, m.sync_multi).alias("multi"))
+
+
+@query(
+    "thresholds",
+    f"WITH c AS (SELECT n, n * n * 1e-9 AS thread, {_curve_sql('warp', 32, '2e-9')}, {_curve_sql('block', 256, '2e-8')} FROM range(1, 4097) t(n)) SELECT (SELECT max(n) + 1 FROM c WHERE warp >= thread)::DOUBLE AS theta_warp",
+)
+def _(s, d):
+    from canopy.costmodel import MachineProfile, crossings
+
+    return s.createDataFrame([(crossings(MachineProfile())[0],)], "theta_warp double")
+
+
+@query("session_windows", o.with_(o.session_paths()) + "SELECT tree_id AS user_id, count(*) AS events FROM paths WHERE len(path) = 2 GROUP BY tree_id, path[1]")
+def _(s, d):
+    from canopy.sources.io import load
+    from canopy.streaming import sessions
+
+    # a window ends one gap after its last event, and an event exactly there starts the next one
+    return sessions.session_windows(load(s, d, "events"), "43200000001 microseconds").select("user_id", F.size("types").cast("long").alias("events"))
+
+
+@query("tumbling_trees", "SELECT user_id, time_bucket(INTERVAL 1 DAY, ts) AS start, count(*) AS events FROM events GROUP BY ALL")
+def _(s, d):
+    from canopy.sources.io import load
+    from canopy.streaming import sessions
+
+    return sessions.window_trees(load(s, d, "events"), "1 day").select("user_id", F.col("start").cast("timestamp_ntz").alias("start"), F.size("types").cast("long").alias("events"))
+
+
+@query("session_drift")
+def _(s, d):
+    from canopy.sources.io import load
+    from canopy.streaming import sessions
+
+    return sessions.drift_batch(sessions.session_windows(load(s, d, "events")))
+
+
+@query("udtf_dp_cells")
+def _(s, d):
+    from canopy.functions import sql
+
+    sql.register(s)
+    return s.sql("SELECT * FROM dp_cells('{a{b{c}{d}}}', '{a{b{c}}{d}}')")
+
+
+@query("udf_ted", _LEV.split(", dd AS")[0] + " SELECT a.id AS left_id, b.id AS right_id, levenshtein(a.p_name, b.p_name)::DOUBLE AS distance FROM nm a JOIN nm b ON a.id < b.id WHERE a.id <= 10")
+def _(s, d):
+    from canopy.functions import sql
+    from canopy.sources.io import load
+
+    sql.register(s)
+    p = load(s, d, "part").groupBy("p_name").agg(F.min("p_partkey").alias("id"))
+    p = p.select("id", F.concat(F.lit("{ROOT"), F.array_join(F.transform(F.filter(F.split("p_name", ""), lambda c: c != ""), lambda c: F.concat(F.lit("{"), c, F.lit("}"))), ""), F.lit("}")).alias("tree"))
+    a, b = p.alias("a"), p.alias("b")
+    return a.join(b, F.expr("a.id < b.id and a.id <= 10")).selectExpr("a.id as left_id", "b.id as right_id", "ted(a.tree, b.tree) as distance")
