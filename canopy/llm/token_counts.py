@@ -48,9 +48,10 @@ def token_counts(docs: DataFrame, cache_path: str, name: str = NAME, limit: int
     missing = distinct.join(stored().select("digest"), "digest", "left_anti")
     new = missing.mapInArrow(_count(name), "digest binary, n_tokens bigint")
     new.select(F.lit(version).alias("tokenizer"), "digest", "n_tokens").write.mode("append").parquet(cache_path)
-    counts = stored().groupBy("digest").agg(F.max("n_tokens").alias("n_tokens"))
-    rows = docs.select("doc_id", F.octet_length(text).cast("long").alias("n_bytes"), digest.alias("digest"))
-    out = rows.join(counts, "digest")
+    counts = stored().groupBy("digest").agg(F.max("n_tokens").alias("n_tokens")).select(F.lower(F.hex("digest")).alias("key"), "n_tokens")
+    rows = docs.select("doc_id", F.octet_length(text).cast("long").alias("n_bytes"), F.sha2(text, 256).alias("key"))
+    # the join has exchanges of its own: the rows of a hot text are split over tasks at run time
+    out = rows.join(counts, "key")
     return out.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))
 
 
