@@ -21,22 +21,14 @@ class TreeFileSource(DataSource):
         return "tree_id bigint, n int, labels array<string>, depths array<int>"
 
     def reader(self, schema) -> DataSourceReader:
-        return _Reader(self.options["path"])
+        # pushed filters need spark.sql.python.filterPushdown.enabled, so they are asked for by an option
+        return (_FilteringReader if self.options.get("pushdown", "").lower() == "true" else _Reader)(self.options["path"])
 
 
 class _Reader(DataSourceReader):
     def __init__(self, path: str):
         self.path, self.low, self.high = path, 0, 2**31 - 1
 
-    def pushFilters(self, filters):
-        for f in filters:
-            if isinstance(f, GreaterThanOrEqual) and f.attribute == ("n",):
-                self.low = max(self.low, f.value)
-            elif isinstance(f, LessThanOrEqual) and f.attribute == ("n",):
-                self.high = min(self.high, f.value)
-            else:
-                yield f
-
     def partitions(self):
         files = sorted(glob.glob(os.path.join(self.path, "*"))) if os.path.isdir(self.path) else [self.path]
         return [InputPartition((k, f)) for k, f in enumerate(files)]
@@ -49,3 +41,14 @@ class _Reader(DataSourceReader):
                     labels, depths = bracket(line.rstrip("\n"))
                     if self.low <= len(labels) <= self.high:
                         yield ((number << 32) + line_no, len(labels), labels, depths)
+
+
+class _FilteringReader(_Reader):
+    def pushFilters(self, filters):
+        for f in filters:
+            if isinstance(f, GreaterThanOrEqual) and f.attribute == ("n",):
+                self.low = max(self.low, f.value)
+            elif isinstance(f, LessThanOrEqual) and f.attribute == ("n",):
+                self.high = min(self.high, f.value)
+            else:
+                yield f
