@@ -26,7 +26,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from canopy.llm.common import PLACE, TO_LOWER, U, cut, flat, grams, hashes, mixed, slices, words
@@ -37,7 +37,7 @@ N, PERCENT = 4, 85
 OFTEN, MAP_BITS = 8, 24
 #: Share of the bitmap that may be set.
 FULL = 0.25
-FLUSH, PART_TOKENS = 4_000_000, 4_000_000
+FLUSH, PART_TOKENS = 2_000_000, 4_000_000
 #: Odd multipliers that give orders 2 and 3 (fixed values).
 ORDERS = np.array([0xD1342543DE82EF95, 0xAF251AF3B0F025B5], dtype=np.uint64)
 _LENGTH = np.array([0, 0x8CB92BA72F3D8DD7, 0xAAAAAAAAAAAAAAAB, 0xF1357AEA2E62A9C5, 0x9FB21C651E98DF25], dtype=np.uint64)
@@ -86,6 +86,16 @@ def _classes(n: int):
     return run
 
 
+def _squeezed(t: np.ndarray) -> bytes:
+    """Sorted numbers as differences, byte place by byte place: the high places are zeros, which the shuffle's compression removes."""
+    return np.ascontiguousarray(np.diff(t, prepend=np.uint32(0)).view(np.uint8).reshape(-1, 4).T).tobytes()
+
+
+def _unsqueezed(raw: bytes) -> np.ndarray:
+    planes = np.frombuffer(raw, np.uint8).reshape(4, -1)
+    return np.cumsum(np.ascontiguousarray(planes.T).view(np.uint32).ravel(), dtype=np.uint32)
+
+
 def _blobs(n: int, bits: int):
     """Tokens cut to 32 bits, sorted and packed by their first bits: one row per part and flush instead of one per token."""
     edges = np.arange(1, 2**bits, dtype=np.uint64) << U(32 - bits)
@@ -93,7 +103,7 @@ def _blobs(n: int, bits: int):
     def pack(found: list[np.ndarray]) -> pa.RecordBatch:
         t = np.sort(np.concatenate(found))
         parts = np.split(t, np.searchsorted(t, edges.astype(np.uint32)))
-        keep = [(k, p.tobytes()) for k, p in enumerate(parts) if len(p)]
+        keep = [(k, _squeezed(p)) for k, p in enumerate(parts) if len(p)]
         return pa.RecordBatch.from_arrays([pa.array([k for k, _ in keep], pa.int32()), pa.array([p for _, p in keep], pa.binary())], ["part", "tokens"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -115,7 +125,7 @@ def _marks(often: int, bits: int):
     """The slice of the bitmap that belongs to one part: tokens counted exactly, the frequent ones marked."""
 
     def run(key, group):
-        t = np.sort(np.concatenate([np.frombuffer(x.as_buffer(), np.uint32) for x in group.column("tokens") if len(x.as_py())]))
+        t = np.sort(np.concatenate([_unsqueezed(x.as_py()) for x in group.column("tokens")]))
         first = np.flatnonzero(np.concatenate(([True], t[1:] != t[:-1])))
         count = np.diff(np.append(first, len(t)))
         size = 2 ** (MAP_BITS - bits)
@@ -144,45 +154,72 @@ def frequent_map(docs: DataFrame, total: int, n: int, often: int) -> bytes:
 
 
 def _unpacked(shared) -> np.ndarray:
-    return np.unpackbits(np.frombuffer(shared.value, np.uint8)).astype(bool)
+    return np.unpackbits(np.frombuffer(shared.value, np.uint8)).view(bool)
 
 
-def _prefixes(shared, n: int, percent: int):
-    """Prefix rows under order 1.  meta packs set size, place in the order and unmarked tokens; marked tells the kind of token."""
+def _prefixes(shared, n: int, percent: int, marked: bool):
+    """Prefix rows under order 1, of marked or of unmarked tokens.  meta packs set size, place in the order and unmarked tokens."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         marks = _unpacked(shared)
         seen: set[bytes] = set()
         for b in slices(batches, "text"):
-            cols: list[list[np.ndarray]] = [[], [], [], []]
+            cols: list[list[np.ndarray]] = [[], [], []]
             for s in token_sets(_text(b), n):
                 if not len(s):
                     continue
                 cls = class_of(s)
                 if cls in seen:
                     continue
-                if len(seen) < 200_000:
+                if len(seen) < 50_000:
                     seen.add(cls)
                 m = marks[(s >> U(64 - MAP_BITS)).astype(np.int64)]
                 rare = len(s) - int(m.sum())
                 p = int(prefix_length(len(s), percent))
-                first = np.concatenate((s[~m][:p], s[m][: max(0, p - rare)]))
-                at = np.arange(len(first), dtype=np.int64)
+                first = s[m][: max(0, p - rare)] if marked else s[~m][:p]
+                if not len(first):
+                    continue
+                at = np.arange(len(first), dtype=np.int64) + (rare if marked else 0)
                 kept_at = np.minimum(at, 2**20 - 1)
                 cols[0].append(first.view(np.int64))
                 cols[1].append(np.full(len(first), np.frombuffer(cls[:8], np.int64)[0]))
                 cols[2].append((kept_at << 20) | (len(s) << 40) | min(rare, 2**20 - 1))
-                cols[3].append(at >= rare)
             if cols[0]:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols], ["token", "c64", "meta", "marked"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols], ["token", "c64", "meta"])
 
     return run
 
 
-def _sets(shared, n: int, percent: int):
+def _id_bits(ids: np.ndarray) -> np.ndarray:
+    return (mixed(ids.astype(np.int64).view(np.uint64)) >> U(64 - MAP_BITS)).astype(np.int64)
+
+
+def _wanted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A bitmap of the ids of this partition."""
+    flags = np.zeros(2**MAP_BITS, bool)
+    for b in batches:
+        flags[_id_bits(b.column(0).to_numpy(zero_copy_only=False))] = True
+    yield pa.RecordBatch.from_arrays([pa.array([np.packbits(flags).tobytes()], pa.binary())], ["flags"])
+
+
+def id_map(ids: DataFrame) -> bytes:
+    """A bitmap of fixed size in which every id's bit is set: what it lets through is then joined exactly."""
+    flags = np.zeros(2**MAP_BITS // 8, np.uint8)
+    for r in ids.repartition(8).mapInArrow(_wanted, "flags binary").toLocalIterator():
+        flags |= np.frombuffer(r["flags"], np.uint8)
+    return flags.tobytes()
+
+
+def _sets(shared, wanted, n: int, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        marks = _unpacked(shared)
-        for b in slices(batches, "text", 1 << 20):
+        marks, want = _unpacked(shared), _unpacked(wanted)
+
+        def asked(whole: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for b in whole:
+                ids = pc.fill_null(b.column(b.schema.get_field_index("doc_id")), -1).to_numpy(zero_copy_only=False)
+                yield b.filter(pa.array(want[_id_bits(ids)]))
+
+        for b in slices(asked(batches), "text", 1 << 19):
             rows: list[list] = [[], [], [], []]
             for s in token_sets(_text(b), n):
                 m = marks[(s >> U(64 - MAP_BITS)).astype(np.int64)]
@@ -224,14 +261,14 @@ class Join:
 
     def candidates(self) -> tuple[DataFrame, DataFrame]:
         """(pairs of c64 from unmarked tokens and stars, prefix rows of marked tokens)."""
-        pre = cut(self.docs.mapInArrow(_prefixes(self.shared, self.n, self.percent), "token bigint, c64 bigint, meta bigint, marked boolean"))
-        few = pre.where("not marked").drop("marked")
-        # copies that other tasks also saw fold here
-        shared = few.groupBy("token").agg(F.min("c64").alias("low"), F.max("c64").alias("high")).where("low < high").select("token")
-        few = cut(few.join(shared, "token", "left_semi").distinct())
+        rows = lambda marked: self.docs.mapInArrow(_prefixes(self.shared, self.n, self.percent, marked), "token bigint, c64 bigint, meta bigint")
+        # an unmarked token is in few documents, so its rows may meet in one window; most are in one class only and go here
+        w = Window.partitionBy("token")
+        few = rows(False).withColumn("low", F.min("c64").over(w)).withColumn("high", F.max("c64").over(w)).where("low < high")
+        few = cut(few.select("token", "c64", "meta").distinct())
         a, b = _unpack(few, "a"), _unpack(few, "b")
         near = a.join(b, "token").where((F.col("a") < F.col("b")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent)).select("a", "b")
-        many = cut(_unpack(pre.where("marked").drop("marked").distinct(), "a"))
+        many = cut(_unpack(rows(True).distinct(), "a"))
         center = many.groupBy("token").agg(F.min(F.struct("ra", "a", "na", "pa")).alias("c"), F.count(F.lit(1)).alias("size")).where("size > 1")
         center = center.select("token", F.col("c.a").alias("b"), F.col("c.na").alias("nb"), F.col("c.pa").alias("pb"))
         star = many.join(center, "token").where((F.col("a") != F.col("b")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent))
@@ -257,8 +294,9 @@ class Join:
         """Sets and further prefixes of the classes that occur in pairs."""
         need = pairs.select(F.col("a").alias("rep")).unionByName(pairs.select(F.col("b").alias("rep"))).distinct()
         need = cut(self.classes.join(need, "rep", "left_semi").select("rep", "cls"))
-        texts = self.docs.join(need.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
-        s = texts.mapInArrow(_sets(self.shared, self.n, self.percent), "doc_id bigint, cls binary, tokens array<bigint>, second array<bigint>, third array<bigint>")
+        # texts stay where they are: a bitmap of the ids goes to them
+        wanted = self.docs.sparkSession.sparkContext.broadcast(id_map(need.select("rep")))
+        s = self.docs.mapInArrow(_sets(self.shared, wanted, self.n, self.percent), "doc_id bigint, cls binary, tokens array<bigint>, second array<bigint>, third array<bigint>")
         s = s.join(need.withColumnRenamed("cls", "need_cls"), (F.col("doc_id") == F.col("rep")) & (F.col("cls") == F.col("need_cls")), "left_semi")
         return cut(s.groupBy("doc_id").agg(*[F.first(c).alias(c) for c in ("tokens", "second", "third")]))
 
@@ -266,7 +304,8 @@ class Join:
         """The pairs that share prefixes under orders 2 and 3 and then reach the threshold on whole sets."""
         pairs = cut(pairs)
         s = self.sets_of(pairs)
-        side = lambda c, *names: s.select(F.col("doc_id").alias(c), *[F.col(x).alias(f"{x}_{c}") for x in names])
+        # sort-merge at every size: sets are long, pairs short and many, and hot pairs are split at run time
+        side = lambda c, *names: s.select(F.col("doc_id").alias(c), *[F.col(x).alias(f"{x}_{c}") for x in names]).hint("merge")
         p = pairs.join(side("a", "second", "third"), "a").join(side("b", "second", "third"), "b")
         p = cut(p.where(F.arrays_overlap("second_a", "second_b") & F.arrays_overlap("third_a", "third_b")).select("a", "b"))
         v = p.join(side("a", "tokens"), "a").join(side("b", "tokens"), "b")
@@ -290,10 +329,11 @@ class Join:
         x = m.select("token", F.col("rep").alias("a"), "na", "pa", F.col("component").alias("ca"))
         y = m.select("token", F.col("rep").alias("b"), F.col("na").alias("nb"), F.col("pa").alias("pb"), F.col("component").alias("cb"))
         fit = (F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent)
-        rest = x.join(y, "token").where(fit).select("a", "b").distinct().join(first, ["a", "b"], "left_anti")
-        more = self.verified(rest)
-        if more.limit(1).count():
-            label = components(links.unionByName(more))
+        rest = cut(x.join(y, "token").where(fit).select("a", "b").distinct().join(first, ["a", "b"], "left_anti"))
+        if rest.limit(1).count():
+            more = self.verified(rest)
+            if more.limit(1).count():
+                label = components(links.unionByName(more))
         return label.select(F.col("node").alias("rep"), F.col("component").alias("component_id"))
 
 
@@ -314,8 +354,8 @@ def joined(docs: DataFrame, n: int = N, percent: int = PERCENT, often: int = OFT
 
 def keep_one(docs: DataFrame, n: int = N, percent: int = PERCENT) -> DataFrame:
     """``docs`` with one document of each component, the one with the smallest doc_id."""
-    kept = joined(docs, n, percent).where("doc_id = component_id").select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(kept, F.col("doc_id") == F.col("kept_id"), "left_semi")
+    kept = joined(docs, n, percent).where("doc_id = component_id").select(F.col("doc_id").alias("_kept_id")).distinct()
+    return docs.join(kept, F.col("doc_id") == F.col("_kept_id"), "left_semi")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
