@@ -120,7 +120,7 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U(31))
 
 
-def slices(batches: Iterator[pa.RecordBatch], text: str, size: int = 1 << 21) -> Iterator[pa.RecordBatch]:
+def slices(batches: Iterator[pa.RecordBatch], text: str, size: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """Arrow batches cut so that a slice holds about ``size`` bytes of text (one row at least): bounded memory."""
     for batch in batches:
         if not batch.num_rows:

@@ -66,8 +66,8 @@ def exact_duplicates(docs: DataFrame, id_bits: int = 64) -> DataFrame:
 
 def keep_first(docs: DataFrame) -> DataFrame:
     """``docs`` without the rows that exact deduplication drops."""
-    kept = exact_duplicates(docs).where("kept").select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(kept, F.col("doc_id") == F.col("kept_id"), "left_semi")
+    kept = exact_duplicates(docs).where("kept").select(F.col("doc_id").alias("_kept_id")).distinct()
+    return docs.join(kept, F.col("doc_id") == F.col("_kept_id"), "left_semi")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -113,21 +113,24 @@ def mixed_sizes(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, cap: int
 
 
 def mixed_rows(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, cap: int = CAP, block_words: int = BLOCK_WORDS, shard_slots: int = SHARD_SLOTS) -> DataFrame:
-    """The mix itself: the columns of ``docs`` with the words of each piece as text, plus shard and place of its slot.
+    """The mix itself: the columns of ``docs`` with the words of each piece as text, plus mix_shard and mix_place of its slot.
 
     Long texts are cut into pieces once; the pieces, not the documents, meet the slots.
     """
     p, parts = pieces(docs, weights, cap, block_words)
-    cuts = parts.where("n_words > 0").groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("from_word", "n_words", "rank", "block"))).alias("cuts"))
-    whole = docs.join(cuts.withColumnRenamed("doc_id", "c_doc_id"), F.col("doc_id").eqNullSafe(F.col("c_doc_id"))).drop("c_doc_id")
-    tokens = F.regexp_extract_all(F.col("text"), F.lit(r"[^\x20\x09-\x0D]+[\x20\x09-\x0D]*"), F.lit(0))
-    each = whole.withColumn("tokens", tokens).withColumn("c", F.explode("cuts"))
-    each = each.withColumn("text", F.array_join(F.slice("tokens", (F.col("c.from_word") + 1).cast("int"), F.col("c.n_words").cast("int")), ""))
-    each = each.withColumn("c_rank", F.col("c.rank")).withColumn("c_block", F.col("c.block")).drop("tokens", "cuts", "c")
-    if "n_chars" in docs.columns:
-        each = each.withColumn("n_chars", F.length("text").cast("long"))
+    cuts = parts.where("n_words > 0").groupBy(F.col("doc_id").alias("_id")).agg(F.array_sort(F.collect_set(F.struct("from_word", "n_words", "rank", "block"))).alias("_cuts"))
+    # the caller's columns travel in one struct, so that none can clash with names used here
+    whole = docs.select(F.struct("*").alias("_doc"), F.col("doc_id").alias("_doc_id"), F.col("text").cast("string").alias("_text"))
+    whole = whole.join(cuts, F.col("_doc_id").eqNullSafe(F.col("_id")))
+    tokens = F.regexp_extract_all(F.col("_text"), F.lit(r"[^\x20\x09-\x0D]+[\x20\x09-\x0D]*"), F.lit(0))
+    each = whole.withColumn("_tokens", tokens).withColumn("_cut", F.explode("_cuts"))
+    piece = F.array_join(F.slice("_tokens", (F.col("_cut.from_word") + 1).cast("int"), F.col("_cut.n_words").cast("int")), "")
+    each = each.select("_doc", piece.alias("_piece"), F.col("_cut.rank").alias("_rank"), F.col("_cut.block").alias("_block"))
     s = slots(p, shard_slots)
-    return each.join(s.hint("merge"), (F.col("c_rank") == F.col("rank")) & (F.col("c_block") == F.col("block"))).select(*docs.columns, "shard", "place")
+    met = each.join(s.hint("merge"), (F.col("_rank") == F.col("rank")) & (F.col("_block") == F.col("block")))
+    changed = {"text": F.col("_piece"), "n_chars": F.length("_piece").cast("long")}
+    own = [changed.get(c, F.col("_doc").getField(c)).alias(c) for c in docs.columns]
+    return met.select(*own, F.col("shard").alias("mix_shard"), F.col("place").alias("mix_place"))
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -71,13 +71,11 @@ def shortest_pack_first(histogram: dict[int, int], most: int = SEQUENCE) -> list
                     tie += 1
                     heapq.heappush(open_packs, (fill, tie, lengths, packs - used))
             else:
-                fill, lengths, used = 0, (), left
-                # new packs take several of this length each at once
-                each = max(1, most // length)
-                if used >= each and each > 1 and not open_packs:
-                    used //= each
-                    fill, lengths = length * (each - 1), (length,) * (each - 1)
-                    left -= used * (each - 1)
+                # nothing open can take it: new packs, each with as many of this length as fit
+                each = min(left, most // length)
+                used = left // each
+                fill, lengths = length * (each - 1), (length,) * (each - 1)
+                left -= used * (each - 1)
             left -= used
             tie += 1
             heapq.heappush(open_packs, (fill + length, tie, (*lengths, length), used))

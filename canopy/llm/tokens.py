@@ -41,7 +41,7 @@ class _Table(dict):
 
 
 class ByteBpe:
-    def __init__(self, json_path: str, ranks_path: str, pattern: str, remember: int = 800_000):
+    def __init__(self, json_path: str, ranks_path: str, pattern: str, remember: int = 250_000):
         import tiktoken
 
         with open(ranks_path, "rb") as f:
