@@ -601,3 +601,38 @@ def _(s, d):
     p = p.select("id", F.concat(F.lit("{ROOT"), F.array_join(F.transform(F.filter(F.split("p_name", ""), lambda c: c != ""), lambda c: F.concat(F.lit("{"), c, F.lit("}"))), ""), F.lit("}")).alias("tree"))
     a, b = p.alias("a"), p.alias("b")
     return a.join(b, F.expr("a.id < b.id and a.id <= 10")).selectExpr("a.id as left_id", "b.id as right_id", "ted(a.tree, b.tree) as distance")
+
+
+@query("family_characteristics")
+def _(s, d):
+    from canopy.operators import workloads
+
+    return workloads.characteristics(s, d)
+
+
+@query("memory_by_size")
+def _(s, d):
+    from canopy.operators import workloads
+
+    return workloads.memory_by_size(s, d, "doc_words")
+
+
+@query("level_spread_200")
+def _(s, d):
+    from canopy.operators import workloads
+
+    return workloads.level_spread(s, d)
+
+
+@query("time_by_size_words")
+def _(s, d):
+    from canopy.operators import workloads
+
+    return workloads.sizes_by_strategy(s, d, "doc_words", ("keyroot_seq", "level_adaptive"), [100, 200])
+
+
+@query("budget_sweep")
+def _(s, d):
+    from canopy.operators import workloads
+
+    return s.createDataFrame(list(workloads.budgets(s, 300).items()), "share int, seconds double")
