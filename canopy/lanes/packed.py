@@ -66,7 +66,6 @@ def packed(batch: Batch, tables: np.ndarray) -> None:
         tab = table[:w]
         before = start[t - 1]
         best = T[before : before + w] + cost[tab]
-        row_at = d_at = None
         row_at = start[t - size][tab] + jump[:w]
         d_at = (i * m[:n_tables])[tab] + d_col[:w]
         inner = b[:w] > 0

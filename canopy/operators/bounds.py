@@ -20,12 +20,6 @@ from canopy.operators.pairs import attach
 LOWER = ("size", "labels", "leaves", "height", "sequence", "branches")
 
 
-def _bag(c: str) -> Column:
-    """label → count as a sorted array of structs."""
-    s = F.array_distinct(c)
-    return F.transform(s, lambda k: F.struct(k.alias("k"), F.size(F.filter(c, lambda x: x == k)).alias("n")))
-
-
 def label_bound() -> Column:
     """max(n, m) minus the common labels, counted with repeats."""
     common = F.aggregate(
@@ -87,7 +81,13 @@ def lower_of(x: Tree, y: Tree, kinds: tuple[str, ...]) -> int:
 
 def upper_of(x: Tree, y: Tree) -> int:
     """Cost of the best mapping that keeps levels: roots meet, children are aligned in order, the rest is deleted or inserted."""
-    kids = lambda t: (lambda out: [out[p].append(i) or 0 for i, p in enumerate(t.parents.tolist()) if p >= 0] and out or out)([[] for _ in range(t.n)])
+    def kids(t: Tree) -> list[list[int]]:
+        out: list[list[int]] = [[] for _ in range(t.n)]
+        for i, p in enumerate(t.parents.tolist()):
+            if p >= 0:
+                out[p].append(i)
+        return out
+
     kx, ky = kids(x), kids(y)
     d: dict[tuple[int, int], int] = {}
     by_depth: dict[int, list[int]] = {}

@@ -545,7 +545,7 @@ def _(s, d):
         return F.when(n <= width, 2 * n - 1).otherwise(F.ceil(n / width) * (width + n - 1)) * (m.tu + sync)
 
     r = s.range(1, 3001).withColumnRenamed("id", "n")
-    return r.select("n", (F.col("n") * F.col("n") * m.tu).alias("thread"), curve(m.warp, m.sync_warp).alias("warp"), curve(m.block, m.sync_block).alias("block"), curve(m.warp * 0 + m.block * m.blocks, m.sync_multi).alias("multi"))
+    return r.select("n", (F.col("n") * F.col("n") * m.tu).alias("thread"), curve(m.warp, m.sync_warp).alias("warp"), curve(m.block, m.sync_block).alias("block"), curve(m.block * m.blocks, m.sync_multi).alias("multi"))
 
 
 @query(
