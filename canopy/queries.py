@@ -63,6 +63,12 @@ def _(s, d):
     return st.with_reach(n).select("tree_id", "node", "size", "rl")
 
 
+@query("subtree_reach_orders_whole", o.with_(o.order_paths(), o.NODES) + "SELECT tree_id, node, size, rl FROM nodes")
+def _(s, d):
+    n = st.nodes(fam.order_small(s, d)).drop("size", "rl")
+    return st.with_reach(n).select("tree_id", "node", "size", "rl")
+
+
 @query("keyroots_orders", o.with_(o.order_paths(), o.NODES) + "SELECT tree_id, k, size, rl FROM kr")
 def _(s, d):
     return st.keyroot_subtrees(fam.order_small(s, d)).select("tree_id", "k", "size", "rl")
@@ -98,35 +104,55 @@ def small(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
     return pr.consecutive(t), t
 
 
+def whole(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
+    t = fam.order_small(s, d)
+    return pr.consecutive(t), t
+
+
+def orders(name: str, sql: str | None = None) -> Callable[[Callable[[DataFrame, DataFrame], DataFrame]], None]:
+    """Two queries from one job on (pairs, trees): ``name`` on the fixture with its SQL, ``name``_whole on all orders.
+
+    The whole one has the same SQL without the fixture's filter, save that of the recurrence, which is too slow there.
+    """
+
+    def add(f: Callable[[DataFrame, DataFrame], DataFrame]) -> None:
+        query(name, sql)(lambda s, d: f(*small(s, d)))
+        all_sql = sql.replace(f"FROM lineitem WHERE {SMALL}", "FROM lineitem WHERE true") if sql and "USING KEY" not in sql else None
+        query(f"{name}_whole", all_sql)(lambda s, d: f(*whole(s, d)))
+
+    return add
+
+
 _SMALL = (o.order_paths(SMALL), o.NODES, o.HEIGHTS, o.CONSECUTIVE, o.TABLES)
+_WHOLE = (o.order_paths(), *_SMALL[1:])
 
 
-@query("table_inventory", o.with_(*_SMALL) + "SELECT pair_id, k, l, n_rows, n_cols, cells FROM tb")
-def _(s, d):
-    return schedule.tables(*small(s, d)).select("pair_id", "k", "l", "n_rows", "n_cols", "cells")
+@orders("table_inventory", o.with_(*_SMALL) + "SELECT pair_id, k, l, n_rows, n_cols, cells FROM tb")
+def _(p, t):
+    return schedule.tables(p, t).select("pair_id", "k", "l", "n_rows", "n_cols", "cells")
 
 
-@query("table_depths", o.with_(*_SMALL) + "SELECT pair_id, k, l, depth FROM tb")
-def _(s, d):
-    return schedule.tables(*small(s, d)).select("pair_id", "k", "l", "depth")
+@orders("table_depths", o.with_(*_SMALL) + "SELECT pair_id, k, l, depth FROM tb")
+def _(p, t):
+    return schedule.tables(p, t).select("pair_id", "k", "l", "depth")
 
 
-@query(
+@orders(
     "level_sizes",
     o.with_(*_SMALL) + "SELECT pair_id, depth, count(*) AS tables, sum(cells)::BIGINT AS cells, min(cells) AS smallest, max(cells) AS largest, stddev_pop(cells) AS deviation FROM tb GROUP BY ALL",
 )
-def _(s, d):
-    return schedule.levels(schedule.tables(*small(s, d)))
+def _(p, t):
+    return schedule.levels(schedule.tables(p, t))
 
 
-@query(
+@orders(
     "level_stages",
     o.with_(*_SMALL)
     + """, lv AS (SELECT pair_id, depth, count(*) AS tables, sum(cells)::BIGINT AS cells, min(cells) AS smallest, max(cells) AS largest, stddev_pop(cells) AS dev FROM tb GROUP BY ALL)
 SELECT pair_id, depth, tables, cells, smallest, largest, CASE WHEN depth = max(depth) OVER (PARTITION BY pair_id) THEN 'focused' WHEN dev <= cells / tables THEN 'embarrassing' ELSE 'imbalanced' END AS stage FROM lv""",
 )
-def _(s, d):
-    return schedule.stages(schedule.levels(schedule.tables(*small(s, d))))
+def _(p, t):
+    return schedule.stages(schedule.levels(schedule.tables(p, t)))
 
 
 @query(
@@ -141,9 +167,9 @@ def _(s, d):
     return schedule.cell_counts(pr.consecutive(t), t).drop("levels")
 
 
-@query("dependency_edges", o.with_(*_SMALL[:4], o.EDGES) + "SELECT pair_id, k, l, dep_k, dep_l, cells::BIGINT AS cells FROM ed")
-def _(s, d):
-    return graph.edges(*small(s, d))
+@orders("dependency_edges", o.with_(*_SMALL[:4], o.EDGES) + "SELECT pair_id, k, l, dep_k, dep_l, cells::BIGINT AS cells FROM ed")
+def _(p, t):
+    return graph.edges(p, t)
 
 
 @query("dependency_depth_longest_path", o.with_(*_SMALL) + "SELECT pair_id, k, l, depth FROM tb WHERE pair_id <= 20")
@@ -153,41 +179,45 @@ def _(s, d):
     return graph.longest_path_depths(schedule.tables(p, t), graph.edges(p, t))
 
 
-@query("wave_counts_vs_levels", o.with_(*_SMALL) + "SELECT pair_id, (max(n_rows) + max(n_cols) - 1)::BIGINT AS waves, (max(depth) + 1)::BIGINT AS levels FROM tb GROUP BY ALL")
+@query("dependency_depth_longest_path_whole", o.with_(*_WHOLE) + "SELECT pair_id, k, l, depth FROM tb")
 def _(s, d):
-    t = schedule.tables(*small(s, d))
+    p, t = whole(s, d)
+    return graph.longest_path_depths(schedule.tables(p, t), graph.edges(p, t))
+
+
+@orders("wave_counts_vs_levels", o.with_(*_SMALL) + "SELECT pair_id, (max(n_rows) + max(n_cols) - 1)::BIGINT AS waves, (max(depth) + 1)::BIGINT AS levels FROM tb GROUP BY ALL")
+def _(p, t):
+    t = schedule.tables(p, t)
     return t.groupBy("pair_id").agg((F.max("n_rows") + F.max("n_cols") - 1).cast("long").alias("waves"), (F.max("depth") + 1).cast("long").alias("levels"))
 
 
 _THETA = (4.0, 12.0, 20.0)
 
 
-@query(
+@orders(
     "lane_assignment",
     o.with_(*_SMALL) + f"SELECT pair_id, CASE WHEN sqrt(cells) < {_THETA[0]} THEN 'small' WHEN sqrt(cells) < {_THETA[1]} THEN 'medium' WHEN sqrt(cells) < {_THETA[2]} THEN 'large' ELSE 'huge' END AS lane, count(*) AS tables, sum(cells)::BIGINT AS cells FROM tb GROUP BY ALL",
 )
-def _(s, d):
-    p, t = small(s, d)
+def _(p, t):
     x = schedule.tables(p, t, schedule.lane_column(_THETA))
     return x.groupBy("pair_id", "lane").agg(F.count(F.lit(1)).alias("tables"), F.sum("cells").alias("cells"))
 
 
-@query(
+@orders(
     "memory_chunks",
     o.with_(*_SMALL)
     + """SELECT pair_id, k, l, floor(coalesce(sum((n_rows + 1) * (n_cols + 1)::BIGINT) OVER (PARTITION BY pair_id, depth ORDER BY n_rows DESC, n_cols DESC, k, l ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) / 100.0)::INT AS chunk FROM tb""",
 )
-def _(s, d):
-    return schedule.memory_chunks(schedule.tables(*small(s, d)), 100).select("pair_id", "k", "l", "chunk")
+def _(p, t):
+    return schedule.memory_chunks(schedule.tables(p, t), 100).select("pair_id", "k", "l", "chunk")
 
 
 _TED = o.with_(*_SMALL[:2], o.CONSECUTIVE, o.distance_parts()) + o.DISTANCE
 
 
 def ted(name: str, sql: str | None = _TED, **how) -> None:
-    @query(name, sql)
-    def _(s, d):
-        p, t = small(s, d)
+    @orders(name, sql)
+    def _(p, t):
         return tree_distance(p, t, **how).select("pair_id", "left_id", "right_id", "distance")
 
 
@@ -240,24 +270,23 @@ def _(s, d):
     return tree_distance(pr.consecutive(t), t)
 
 
-@query("edit_script_cost", _TED.replace("t.v AS distance", "t.v AS cost").replace("p.left_id, p.right_id, ", ""))
-def _(s, d):
+@orders("edit_script_cost", _TED.replace("t.v AS distance", "t.v AS cost").replace("p.left_id, p.right_id, ", ""))
+def _(p, t):
     from canopy.operators.script import edit_script
 
-    p, t = small(s, d)
     e = edit_script(p, t).groupBy("pair_id").agg(F.sum("cost").alias("cost"))
     return p.select("pair_id").join(e, "pair_id", "left").select("pair_id", F.coalesce("cost", F.lit(0.0)).alias("cost"))
 
 
-@query(
+@orders(
     "subtree_distances",
     o.with_(*_SMALL[:2], o.CONSECUTIVE, o.distance_parts())
     + "SELECT u.pair_id, u.i::INT AS i, u.j::INT AS j, t.v AS d FROM u JOIN t ON t.pair_id = u.pair_id AND t.k = u.k AND t.l = u.l AND t.i = u.i AND t.j = u.j WHERE u.whole",
 )
-def _(s, d):
+def _(p, t):
     from canopy.operators.distance import subtree_distances
 
-    return subtree_distances(*small(s, d))
+    return subtree_distances(p, t)
 
 
 def _bound_sql(what: str) -> str:
@@ -269,18 +298,17 @@ def _bound_sql(what: str) -> str:
     )
 
 
-@query("bounds_size_label", _bound_sql("greatest(abs(x.n - y.n), greatest(x.n, y.n) - coalesce(common, 0))"))
-def _(s, d):
+@orders("bounds_size_label", _bound_sql("greatest(abs(x.n - y.n), greatest(x.n, y.n) - coalesce(common, 0))"))
+def _(p, t):
     from canopy.operators import bounds
 
-    return bounds.lower(*small(s, d), kinds=("size", "labels"))
+    return bounds.lower(p, t, kinds=("size", "labels"))
 
 
-@query("bounds_sandwich", "SELECT 0::BIGINT AS violations")
-def _(s, d):
+@orders("bounds_sandwich", "SELECT 0::BIGINT AS violations")
+def _(p, t):
     from canopy.operators import bounds
 
-    p, t = small(s, d)
     x = tree_distance(p, t).join(bounds.lower(p, t).select("pair_id", "lower"), "pair_id").join(bounds.upper(p, t).select("pair_id", "upper"), "pair_id")
     return x.agg(F.sum(((F.col("lower") > F.col("distance")) | (F.col("distance") > F.col("upper"))).cast("long")).alias("violations"))
 
@@ -338,6 +366,13 @@ def _(s, d):
     return join.ancestor(st.nodes(fam.order_small(s, d, "l_orderkey <= 2000")))
 
 
+@query("ancestor_join_whole", o.with_(o.order_paths(), o.NODES) + "SELECT a.tree_id, a.node AS ancestor, b.node AS descendant FROM nodes a JOIN nodes b ON a.tree_id = b.tree_id AND b.node > a.node AND b.node <= a.rl")
+def _(s, d):
+    from canopy.operators import join
+
+    return join.ancestor(st.nodes(fam.order_small(s, d)))
+
+
 @query("medoid_names", _LEV + ", tt AS (SELECT id % 7 AS group_id, id FROM nm), sm AS (SELECT a.group_id, a.id AS tree_id, coalesce(sum(distance), 0) AS total FROM tt a LEFT JOIN (SELECT dd.*, x.group_id AS g FROM dd JOIN tt x ON x.id = right_id) e ON e.left_id = a.id AND e.g = a.group_id GROUP BY ALL) SELECT group_id, arg_min(tree_id, (total, tree_id)) AS tree_id, min(total) AS total FROM sm GROUP BY group_id")
 def _(s, d):
     from canopy.operators import cluster
@@ -357,7 +392,7 @@ def _(s, d):
 def _(s, d):
     from canopy.operators import ops
 
-    t = fam.names(s, d).orderBy("tree_id").limit(10)
+    t = fam.names(s, d)
     return ops.distance_matrix(tree_distance(name_pairs(t), t))
 
 
@@ -386,6 +421,14 @@ def _(s, d):
     return join.size_band(t, t, 4).select("left_id", "right_id")
 
 
+@query("size_band_pairs_whole", o.with_(o.order_paths(), o.NODES) + ", sz AS (SELECT tree_id, count(*) AS n FROM nodes GROUP BY ALL) SELECT a.tree_id AS left_id, b.tree_id AS right_id FROM sz a JOIN sz b ON abs(a.n - b.n) <= 4")
+def _(s, d):
+    from canopy.operators import join
+
+    t = fam.order_small(s, d)
+    return join.size_band(t, t, 4).select("left_id", "right_id")
+
+
 @query("size_point_pairs")
 def _(s, d):
     return pr.size_points(fam.doc_words(s, d), [100, 200, 300, 400, 500, 600, 700, 800, 900, 1000])
@@ -500,28 +543,27 @@ def _(s, d):
 def _(s, d):
     from canopy.operators import metrics
 
-    return metrics.memory(*small(s, d))
+    return metrics.memory(*whole(s, d))
 
 
-@query("barrier_counts", o.with_(*_SMALL) + "SELECT pair_id, (max(n_rows) + max(n_cols) - 1)::BIGINT AS global_wave, (max(depth) + 1)::BIGINT AS level_adaptive FROM tb GROUP BY ALL")
-def _(s, d):
+@orders("barrier_counts", o.with_(*_SMALL) + "SELECT pair_id, (max(n_rows) + max(n_cols) - 1)::BIGINT AS global_wave, (max(depth) + 1)::BIGINT AS level_adaptive FROM tb GROUP BY ALL")
+def _(p, t):
     from canopy.operators import metrics
 
-    return metrics.barriers(*small(s, d))
+    return metrics.barriers(p, t)
 
 
-@query("table_size_spread", o.with_(*_SMALL) + "SELECT pair_id, count(*) AS tables, min(cells) AS smallest, max(cells) AS largest, max(cells) - min(cells) AS range, stddev_pop(cells) AS deviation FROM tb GROUP BY ALL")
-def _(s, d):
+@orders("table_size_spread", o.with_(*_SMALL) + "SELECT pair_id, count(*) AS tables, min(cells) AS smallest, max(cells) AS largest, max(cells) - min(cells) AS range, stddev_pop(cells) AS deviation FROM tb GROUP BY ALL")
+def _(p, t):
     from canopy.operators import metrics
 
-    return metrics.table_sizes(schedule.tables(*small(s, d)))
+    return metrics.table_sizes(schedule.tables(p, t))
 
 
-@query("dependency_counts", o.with_(*_SMALL[:4], o.EDGES) + "SELECT pair_id, sum(cells)::BIGINT AS reads, count(*) AS edges FROM ed GROUP BY ALL")
-def _(s, d):
+@orders("dependency_counts", o.with_(*_SMALL[:4], o.EDGES) + "SELECT pair_id, sum(cells)::BIGINT AS reads, count(*) AS edges FROM ed GROUP BY ALL")
+def _(p, t):
     from canopy.operators import metrics
 
-    p, t = small(s, d)
     return metrics.dependencies(p, t, graph.edges(p, t))
 
 
@@ -603,6 +645,18 @@ def _(s, d):
     return a.join(b, F.expr("a.id < b.id and a.id <= 10")).selectExpr("a.id as left_id", "b.id as right_id", "ted(a.tree, b.tree) as distance")
 
 
+@query("udf_ted_whole", _LEV.split(", dd AS")[0] + " SELECT a.id AS left_id, b.id AS right_id, levenshtein(a.p_name, b.p_name)::DOUBLE AS distance FROM nm a JOIN nm b ON a.id < b.id")
+def _(s, d):
+    from canopy.functions import sql
+    from canopy.sources.io import load
+
+    sql.register(s)
+    p = load(s, d, "part").groupBy("p_name").agg(F.min("p_partkey").alias("id"))
+    p = p.select("id", F.concat(F.lit("{ROOT"), F.array_join(F.transform(F.filter(F.split("p_name", ""), lambda c: c != ""), lambda c: F.concat(F.lit("{"), c, F.lit("}"))), ""), F.lit("}")).alias("tree"))
+    a, b = p.alias("a"), p.alias("b")
+    return a.join(b, F.expr("a.id < b.id")).selectExpr("a.id as left_id", "b.id as right_id", "ted(a.tree, b.tree) as distance")
+
+
 @query("family_characteristics")
 def _(s, d):
     from canopy.operators import workloads

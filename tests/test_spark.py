@@ -6,13 +6,14 @@ from canopy import costmodel, queries
 from canopy.functions import sql
 from canopy.functions.structure import complete, nodes, number, parsed
 from canopy.lanes.engine import run
+from canopy.model import Tree
 from canopy.operators import metrics, ops, pairs
 from canopy.operators.distance import tree_distance
 from canopy.plans import giant
 from canopy.sources import families, io, parse
 from canopy.sources.tree_files import TreeFileSource
 from canopy.streaming import sessions
-from tests.oracles import random_tree
+from tests.oracles import forest_recursion, random_tree
 
 SF = "/root/testdata/sf0.001"
 
@@ -121,6 +122,28 @@ def test_cost_model():
     assert costmodel.choose_lane(a - 1, (a, b, c)) == "thread" and costmodel.choose_lane(a, (a, b, c)) == "warp"
 
 
+def test_whole_queries_take_all_orders(spark):
+    for name in ("l_orderkey <=", "pair_id <=", "id <= 10"):
+        assert not [q for q, text in queries.SQL.items() if q.endswith("_whole") and name in text]
+    t = families.order_small(spark, SF)
+    ids = sorted(r["tree_id"] for r in t.select("tree_id").collect())
+    # every tree against the next by the recursion of forests, on a spread of pairs beyond the fixture's keys
+    keys = {r["tree_id"]: r for r in t.select("tree_id", "sizes", "label_keys").collect()}
+    tree = lambda i: Tree(np.array(keys[i]["sizes"], np.int64), np.array(keys[i]["label_keys"], np.int64))
+    few = [(a, b) for a, b in zip(ids, ids[1:]) if a > 60 and len(keys[a]["sizes"]) <= 13 and len(keys[b]["sizes"]) <= 13][:25]
+    want = {a: forest_recursion(tree(a), tree(b), lambda i: 1, lambda j: 1, lambda i, j, x=tree(a), y=tree(b): int(x.labels[i] != y.labels[j])) for a, b in few}
+    assert len(want) == 25
+    first = None
+    for name in ("ted_keyroot_seq_whole", "ted_strategy_seq_whole", "ted_global_wave_whole", "ted_level_naive_whole", "ted_level_adaptive_whole", "ted_direction_left_whole", "ted_memory_budget_whole"):
+        got = {r["pair_id"]: r["distance"] for r in queries.QUERIES[name](spark, SF).collect()}
+        assert sorted(got) == ids[:-1], name
+        assert {a: got[a] for a in want} == want, name
+        first = first or got
+        assert got == first, name
+    assert queries.QUERIES["bounds_sandwich_whole"](spark, SF).first()["violations"] == 0
+    assert queries.QUERIES["distance_matrix"](spark, SF).count() == families.names(spark, SF).count() - 1
+
+
 def test_every_query_has_a_schema(spark):
     assert len(queries.QUERIES) > 80 and set(queries.SQL) <= set(queries.QUERIES)
     assert queries.QUERIES["ted_orders"](spark, SF).count() > 0
