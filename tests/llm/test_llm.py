@@ -236,6 +236,22 @@ def test_quality_rules(spark, docs):
     assert [got[k]["kept"] for k in range(8)] == [True] * 5 + [False, False, True] and got[0]["removed_words"] == 60 and got[7]["removed_words"] == 0
 
 
+def test_quality_rules_at_every_size(spark):
+    line = " ".join(f"notice{k}" for k in range(60))
+    verdicts = []
+    for n in (50, 2000):  # a tenth of the host has one line, a hundredth another; the production limits must judge both sizes alike
+        own = lambda k: " ".join(f"w{k}x{j}" for j in range(80))
+        data = [(k, (f"{line}\n" if k % 10 == 0 else "seldom seen line\n" if k % 100 == 1 else "") + own(k) * (k > 0), "h") for k in range(n)]
+        got = by_id(quality_rules.quality_rules(spark.createDataFrame(data, "doc_id bigint, text string, source string")))
+        assert {k for k in got if got[k]["removed_words"]} == set(range(0, n, 10)) and {got[k]["removed_words"] for k in range(0, n, 10)} == {60}
+        verdicts.append([got[k]["kept"] for k in range(50)])
+    assert verdicts[0] == verdicts[1] == [False] + [True] * 49
+    # boilerplate on every page of a host of a few texts goes, a line in four of them doesn't
+    data = [(k, f"all over\n{'in four' if k < 4 else 'own'}\n" + " ".join(f"v{k}x{j}" for j in range(80)), "h") for k in range(5)]
+    got = by_id(quality_rules.quality_rules(spark.createDataFrame(data, "doc_id bigint, text string, source string")))
+    assert {r["removed_words"] for r in got.values()} == {2}
+
+
 def test_secret_scan(spark, docs):
     rng = np.random.default_rng(11)
     b64 = lambda n: "".join("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"[k] for k in rng.integers(0, 62, n))
