@@ -3,7 +3,8 @@
 Markup is stripped to lines, one per block element in page order.  A line weighs its text outside links; lines inside menus, forms,
 adverts, notices, comments and the like weigh nothing, and where a page marks an article, only lines inside it
 weigh.  The sum of weights over a sliding window of lines is the block distribution: it surges where running text begins
-and dives where it ends.  Lines between a surge and its dive are kept, if the distribution rises high enough there.
+and dives where it ends.  Lines between a surge and its dive are kept, if the distribution rises high enough there, and so are lines of the same
+content block (the element around them) before or after, however far an advert or a list of links is between them.  Nothing inside a marked article has to rise.
 
 Cases: null or empty html gives an empty text; tags left open end with their parent or the page; a page of plain text is one line;
 repeated rows each give a row; an empty table gives no rows; other columns are ignored; pages are read whole.
@@ -41,6 +42,8 @@ MARKS = frozenset(
 )
 READER = frozenset("comment comments disqus respond reply replies".split())
 PARAGRAPH_ENDS = BLOCK - {"option"}
+#: Elements that hold the blocks of one text together.
+AROUND = frozenset("article body center div html main section td".split())
 
 _TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)|<!\[CDATA\[(?P<cdata>.*?)\]\]>|<[!?][^>]*>|<(?P<end>/?)(?P<name>[A-Za-z][A-Za-z0-9:_-]*)(?P<attrs>(?:[^<>\"']|\"[^\"]*\"|'[^']*')*)/?>",
@@ -55,20 +58,28 @@ def _hints(attrs: str) -> frozenset[str]:
     return frozenset(w.lower() for m in _HINT.finditer(attrs) for w in _SPLIT.split(m[1]) if w)
 
 
-def lines(page: str) -> list[tuple[str, int, bool]]:
-    """(text, weight, in an article) of each block of a page, in page order."""
-    out: list[tuple[str, int, bool]] = []
+def lines(page: str) -> list[tuple[str, int, bool, bool, int]]:
+    """(text, weight, in an article, dropped, number of the element around it) of each block of a page, in page order."""
+    out: list[tuple[str, int, bool, bool, int]] = []
     parts: list[str] = []
     linked = 0
-    # open elements: name, whether text inside is out, whether inside an article, whether inside a link
-    stack: list[tuple[str, bool, bool, bool]] = [("", False, False, False)]
+    # open elements: name, whether text inside is out, whether inside an article, whether inside a link, number
+    stack: list[tuple[str, bool, bool, bool, int]] = [("", False, False, False, 0)]
+    opened = 0
+
+    def around() -> int:
+        """The number of the element around the innermost block."""
+        k = len(stack) - 1
+        while k > 0 and stack[k][0] not in BLOCK:
+            k -= 1
+        return next((x[4] for x in stack[max(k - 1, 0) :: -1] if x[0] in AROUND), 0)
 
     def close() -> None:
         nonlocal linked
         text = " ".join(html.unescape("".join(parts)).split())
         if text:
-            _, dropped, article, _ = stack[-1]
-            out.append((text, 0 if dropped else max(0, len(text) - linked), article and not dropped))
+            _, dropped, article, _, _ = stack[-1]
+            out.append((text, 0 if dropped else max(0, len(text) - linked), article and not dropped, dropped, around()))
         parts.clear()
         linked = 0
 
@@ -115,7 +126,7 @@ def lines(page: str) -> list[tuple[str, int, bool]]:
             parts.append(" ")
         if name in VOID:
             continue
-        _, dropped, article, link = stack[-1]
+        _, dropped, article, link, _ = stack[-1]
         words = _hints(attrs) if attrs else frozenset()
         marked = bool(words & MARKS) and name not in ("body", "html") or bool(attrs and _HIDDEN.search(attrs))
         if name in ("article", "main") and not words & READER and not marked:
@@ -126,12 +137,13 @@ def lines(page: str) -> list[tuple[str, int, bool]]:
             for k in range(len(stack) - 1, 0, -1):
                 if stack[k][0] == name:
                     del stack[k:]
-                    _, dropped0, article, link = stack[-1]
+                    _, dropped0, article, link, _ = stack[-1]
                     dropped = dropped0 or marked
                     break
                 if stack[k][0] in ("ul", "ol", "table", "dl", "menu", "select", "tbody", "thead", "tr"):
                     break
-        stack.append((name, dropped, article, link or name == "a"))
+        opened += 1
+        stack.append((name, dropped, article, link or name == "a", opened))
     say(page[at:])
     close()
     return out
@@ -142,17 +154,20 @@ def main_text(page: str | None) -> str:
     if not page:
         return ""
     rows = lines(page)
-    if any(article for _, _, article in rows):
-        weight = [len(text) if article else 0 for text, _, article in rows]
-    else:
-        weight = [w for _, w, _ in rows]
+    if any(article for _, _, article, _, _ in rows):
+        return "\n".join(text for text, _, article, _, _ in rows if article)
+    weight = [w for _, w, _, _, _ in rows]
     n = len(weight)
     total = [0]
     for w in weight:
         total.append(total[-1] + w)
     block = [total[min(n, i + WINDOW)] - total[i] for i in range(n)]
     least = min(SURGE, SURGE_SHARE * max(block, default=0))
-    kept: list[str] = []
+    own: dict[int, list[int]] = {}  # the lines that weigh, by the element around them
+    for k, w in enumerate(weight):
+        if w > 0:
+            own.setdefault(rows[k][4], []).append(k)
+    kept = [False] * n
     i = 0
     while i < n:
         if block[i] == 0:
@@ -162,9 +177,13 @@ def main_text(page: str | None) -> str:
         while dive < n and block[dive] > 0:
             dive += 1
         if max(block[i:dive]) >= least:
-            kept += [text for (text, _, article), w in zip(rows[i:dive], weight[i:dive], strict=True) if w > 0]
+            inside = [k for k in range(i, dive) if weight[k] > 0]
+            kept[inside[0] : inside[-1] + 1] = [True] * (inside[-1] + 1 - inside[0])
+            for a in {rows[k][4] for k in inside}:
+                first, last = own[a][0], own[a][-1]
+                kept[first : last + 1] = [True] * (last + 1 - first)
         i = dive
-    return "\n".join(kept)
+    return "\n".join(text for (text, _, _, dropped, _), k in zip(rows, kept, strict=True) if k and not dropped)
 
 
 def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

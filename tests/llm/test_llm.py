@@ -324,6 +324,19 @@ def test_html():
     assert next(html_extract._extract(iter([pages]))).column("n_chars")[0].as_py() == len(f(page))
 
 
+def test_html_keeps_the_whole_article():
+    f = html_extract.main_text
+    long = "Some longer running text of an article. " * 4
+    ad = "<div class='related'><ul><li>One</li><li>Two</li><li>Three</li></ul></div>"
+    want = ["By A", long.strip(), "The end."]
+    for tag in ("article", "div"):
+        # short lines before and after a list of three items belong to the text around it, marked or not
+        page = f"<body><div class='menu'><p>m</p><p>n</p><p>o</p></div><{tag}><p>By A</p>{ad}<p>{long}</p>{ad}<p>The end.</p></{tag}>{ad}<div><p>(c) Site</p></div></body>"
+        assert f(page).split("\n") == want, tag
+    linked = f"<div><p>{long}</p><p><a href=x>A line in a link</a></p><p>{long}</p></div>"
+    assert f(linked).split("\n") == [long.strip(), "A line in a link", long.strip()]
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline as cp
 
