@@ -14,6 +14,8 @@ do so under every order at once.  The steps:
 5. Links so far join classes into components.  Pairs around marked tokens that lie in different components and pass the length and position
    filters are verified too, so no link between components is missed.  Pairs inside one component can add nothing.
 
+Step 5 serves components only.  ``links()`` takes no such shortcut: all pairs that meet at a prefix token, marked or not, and pass the filters are verified.
+
 Cases: null texts and texts without words have an empty set and link with nothing; with fewer words than n the whole sequence is the one
 token; repeated rows fold like copies; ties go to the smallest doc_id; an empty table gives no rows; other columns are ignored; whole texts are read.
 """
@@ -313,6 +315,13 @@ class Join:
         either = F.size("tokens_a") + F.size("tokens_b") - both
         return cut(v.where(100 * both >= self.percent * either).select("a", "b"))
 
+    def links(self) -> DataFrame:
+        """(a, b): the representatives of all pairs of classes at or above the threshold, also of those inside one component."""
+        pairs, many = self.candidates()
+        b = many.select("token", F.col("a").alias("b"), F.col("na").alias("nb"), F.col("pa").alias("pb"))
+        met = many.join(b, "token").where((F.col("a") < F.col("b")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent)).select("a", "b")
+        return self.verified(self.named(pairs.unionByName(met).distinct()).unionByName(self.namesakes()).distinct())
+
     def components(self) -> DataFrame:
         """(rep, component_id) of the classes that are linked with another."""
         pairs, many = self.candidates()
@@ -352,6 +361,19 @@ def joined(docs: DataFrame, n: int = N, percent: int = PERCENT, often: int = OFT
     return out.select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
+def linked(docs: DataFrame, n: int = N, percent: int = PERCENT, often: int = OFTEN) -> DataFrame:
+    """One row per document: doc_id, n_shingles, class_id (the least document with an equal set), n_links (other documents at or above the threshold)."""
+    j = Join(docs, n, percent, often)
+    size = j.rows.where("n_shingles > 0").groupBy("cls").agg(F.count(F.lit(1)).alias("size"))
+    c = cut(j.classes.join(size, "cls").select("cls", "rep", "size"))
+    pairs = j.links()
+    ways = pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    far = ways.join(c.select(F.col("rep").alias("b"), "size"), "b").groupBy(F.col("a").alias("rep")).agg(F.sum("size").alias("far"))
+    c = c.join(far, "rep", "left").select("cls", "rep", (F.col("size") - 1 + F.coalesce("far", F.lit(0))).alias("n_links"))
+    out = j.rows.join(c, "cls", "left")
+    return out.select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+
+
 def keep_one(docs: DataFrame, n: int = N, percent: int = PERCENT) -> DataFrame:
     """``docs`` with one document of each component, the one with the smallest doc_id."""
     kept = joined(docs, n, percent).where("doc_id = component_id").select(F.col("doc_id").alias("_kept_id")).distinct()
@@ -362,6 +384,10 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     return joined(spark.read.parquet(f"{sf_dir}/documents.parquet"))
 
 
+def links_query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return linked(spark.read.parquet(f"{sf_dir}/documents.parquet"))
+
+
 SQL = rf"""
 WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
 s AS (SELECT doc_id, CASE WHEN len(w) = 0 THEN [] WHEN len(w) < {N} THEN [array_to_string(w, ' ')]
@@ -374,3 +400,10 @@ e AS (SELECT a, b FROM l UNION ALL SELECT b, a FROM l),
 r AS (SELECT doc_id AS node, doc_id AS seen FROM n UNION SELECT r.node, e.b FROM r JOIN e ON r.seen = e.a)
 SELECT n.doc_id, n.n AS n_shingles, min(seen) AS component_id FROM n JOIN r ON n.doc_id = r.node GROUP BY ALL
 """
+
+LINKS_SQL = SQL.split("\ne AS")[0] + """
+e AS (SELECT a, b FROM l UNION ALL SELECT b, a FROM l),
+k AS (SELECT p.b AS doc_id, min(p.a) AS class_id FROM p JOIN n x ON p.a = x.doc_id JOIN n y ON p.b = y.doc_id WHERE shared = x.n AND shared = y.n GROUP BY ALL),
+c AS (SELECT a AS doc_id, count(*) AS n_links FROM e GROUP BY ALL)
+SELECT n.doc_id, n.n AS n_shingles, coalesce(class_id, n.doc_id) AS class_id, coalesce(n_links, 0)::BIGINT AS n_links FROM n LEFT JOIN k ON n.doc_id = k.doc_id LEFT JOIN c ON n.doc_id = c.doc_id
+"""

@@ -7,6 +7,7 @@ from canopy.llm import exact_dedup, html_extract, mixing, ngram_join, packing, q
 QUERIES = {
     "op1_mixing": mixing.query,
     "op2_ngram_join": ngram_join.query,
+    "op2_ngram_links": ngram_join.links_query,
     "op3_packing": packing.query,
     "op4_quality_classifier": quality_classifier.query,
     "op5_toxicity": toxicity.query,
@@ -19,5 +20,6 @@ QUERIES = {
 SQL = {
     "op1_mixing": mixing.SQL,
     "op2_ngram_join": ngram_join.SQL,
+    "op2_ngram_links": ngram_join.LINKS_SQL,
     "op7_exact_dedup": exact_dedup.SQL,
 }

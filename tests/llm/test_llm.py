@@ -133,6 +133,26 @@ def test_ngram_join(docs, n, percent, often):
     assert {i: (r["n_shingles"], r["component_id"]) for i, r in got.items()} == brute_join(rows(), n, percent)
 
 
+@pytest.mark.parametrize("n,percent,often", [(4, 85, 8), (4, 60, 0)])
+def test_ngram_links(spark, n, percent, often):
+    # a group of near copies: every pair counts, not a spanning tree; and copies of one of them
+    base = [f"w{k}" for k in range(60)]
+    data = [(k, " ".join([*base[: k % 20], f"edit{k}", *base[k % 20 :]])) for k in range(24)] + [(24, " ".join(base)), (25, " ".join(base)), (26, None), (27, "one"), (28, " ".join(base[:30]))]
+    sets = {}
+    for i, t in data:
+        w = WORD.findall(t or "")
+        sets[i] = frozenset(tuple(w[k : k + n]) for k in range(len(w) - n + 1)) if len(w) >= n else frozenset([tuple(w)] if w else [])
+    like = lambda a, b: bool(sets[a]) and bool(sets[b]) and 100 * len(sets[a] & sets[b]) >= percent * len(sets[a] | sets[b])
+    want = {i: (len(sets[i]), min(j for j in sets if j == i or sets[i] and sets[j] == sets[i]), sum(like(i, j) for j in sets if j != i)) for i in sets}
+    d = spark.createDataFrame(data, "doc_id bigint, text string").repartition(3)
+    got = by_id(ngram_join.linked(d, n, percent, often))
+    assert {i: (r["n_shingles"], r["class_id"], r["n_links"]) for i, r in got.items()} == want
+    assert sum(x[2] for x in want.values()) > 2 * len(want)
+    reps = {min(j for j in sets if sets[j] == sets[i]) for i in sets if sets[i]}
+    pairs = {(r["a"], r["b"]) for r in ngram_join.Join(d, n, percent, often).links().collect()}
+    assert pairs == {(a, b) for a in reps for b in reps if a < b and like(a, b)}
+
+
 def test_squeezed_tokens():
     t = np.sort(np.random.default_rng(1).integers(0, 2**32, 1000, dtype=np.uint64).astype(np.uint32))
     assert (ngram_join._unsqueezed(ngram_join._squeezed(t)) == t).all()
