@@ -9,6 +9,7 @@ from __future__ import annotations
 import atexit
 import tempfile
 import uuid
+import weakref
 from collections.abc import Iterator
 
 import numpy as np
@@ -52,7 +53,30 @@ def cut(df: DataFrame) -> DataFrame:
     path = f"{shared_dir(spark)}/cut-{uuid.uuid4().hex}"
     df.write.parquet(path)
     atexit.register(_remove_quietly, spark, path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    _cuts[id(out)] = (weakref.ref(out), path)
+    return out
+
+
+_cuts: dict[int, tuple[weakref.ref, str]] = {}
+
+
+def drop(*frames: DataFrame) -> None:
+    """Delete the files of frames made by ``cut`` that nothing reads any more, and let the driver give up the shuffles behind them.
+
+    Spark deletes a shuffle's files only when the driver's garbage collector finds it unreachable, which may be hours after its last use.
+    """
+    for df in frames:
+        ref, path = _cuts.pop(id(df), (None, ""))
+        if ref is not None and ref() is df:
+            remove(df.sparkSession, path)
+    if frames:
+        release(frames[0].sparkSession)
+
+
+def release(spark: SparkSession) -> None:
+    """Have the driver collect garbage, so that files of shuffles that nothing reads any more go."""
+    spark.sparkContext._jvm.System.gc()
 
 
 def digits_for(rows: int, per_bucket: int = 2000) -> int:

@@ -8,13 +8,15 @@ do so under every order at once.  The steps:
 2. Tokens in many documents are found by exact counting and marked in a bitmap of fixed size.  The mark is part of the
    orders (unmarked tokens first), so passages shared by many documents leave the prefixes.  Any bitmap gives right results,
    a fuller one only more candidates.
-3. Order 1 (marks, then hash): classes that share an unmarked prefix token are candidates; around a marked one, which may be
-   shared by very many classes, only pairs with the most central class at first.
-4. Candidates must also share prefix tokens under orders 2 and 3 (marks, then other hashes).  What is left is verified on whole sets.
-5. Links so far join classes into components.  Pairs around marked tokens that lie in different components and pass the length and position
+3. Order 1 (marks, then hash): classes that share an unmarked prefix token are candidates; around a frequent one, which may be
+   shared by very many classes, only pairs with the most central class at first.  Which tokens are frequent here is seen from the prefixes
+   themselves, so an overfull bitmap costs order, never a hot key: rows of marked tokens are salted, and so are joins around them.
+4. Candidates must also agree under orders 2 and 3 (marks, then other hashes).  A longer prefix asks for more: if two sets have ``o`` tokens in
+   common, their first ``n - o + k`` tokens hold at least ``k`` of them.  What is left is verified on whole sets.
+5. Links so far join classes into components.  Pairs around frequent tokens that lie in different components and pass the length and position
    filters are verified too, so no link between components is missed.  Pairs inside one component can add nothing.
 
-Step 5 serves components only.  ``links()`` takes no such shortcut: all pairs that meet at a prefix token, marked or not, and pass the filters are verified.
+Step 5 serves components only.  ``links()`` takes no such shortcut: all pairs that meet at a prefix token, frequent or not, and pass the filters are verified.
 
 Cases: null texts and texts without words have an empty set and link with nothing; with fewer words than n the whole sequence is the one
 token; repeated rows fold like copies; ties go to the smallest doc_id; an empty table gives no rows; other columns are ignored; whole texts are read.
@@ -31,7 +33,7 @@ import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from canopy.llm.common import PLACE, TO_LOWER, U, cut, flat, grams, hashes, mixed, slices, words
+from canopy.llm.common import PLACE, TO_LOWER, U, cut, drop, flat, grams, hashes, mixed, release, slices, words
 from canopy.llm.components import components
 
 N, PERCENT = 4, 85
@@ -39,6 +41,10 @@ N, PERCENT = 4, 85
 OFTEN, MAP_BITS = 8, 24
 #: Share of the bitmap that may be set.
 FULL = 0.25
+#: Classes at an unmarked token beyond which it counts as frequent too; salts of a frequent token; classes for each salt in pair joins.
+MANY, SALTS, SALT_ROWS = 32, 64, 256
+#: Orders 2 and 3 look at this many times the least prefix.
+LONGER = 2
 FLUSH, PART_TOKENS = 2_000_000, 4_000_000
 #: Odd multipliers that give orders 2 and 3 (fixed values).
 ORDERS = np.array([0xD1342543DE82EF95, 0xAF251AF3B0F025B5], dtype=np.uint64)
@@ -159,14 +165,14 @@ def _unpacked(shared) -> np.ndarray:
     return np.unpackbits(np.frombuffer(shared.value, np.uint8)).view(bool)
 
 
-def _prefixes(shared, n: int, percent: int, marked: bool):
-    """Prefix rows under order 1, of marked or of unmarked tokens.  meta packs set size, place in the order and unmarked tokens."""
+def _prefixes(shared, n: int, percent: int):
+    """Prefix rows under order 1.  meta packs set size, place in the order and unmarked tokens; salt is -1 for unmarked tokens."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         marks = _unpacked(shared)
         seen: set[bytes] = set()
         for b in slices(batches, "text"):
-            cols: list[list[np.ndarray]] = [[], [], []]
+            cols: list[list[np.ndarray]] = [[], [], [], []]
             for s in token_sets(_text(b), n):
                 if not len(s):
                     continue
@@ -178,16 +184,15 @@ def _prefixes(shared, n: int, percent: int, marked: bool):
                 m = marks[(s >> U(64 - MAP_BITS)).astype(np.int64)]
                 rare = len(s) - int(m.sum())
                 p = int(prefix_length(len(s), percent))
-                first = s[m][: max(0, p - rare)] if marked else s[~m][:p]
-                if not len(first):
-                    continue
-                at = np.arange(len(first), dtype=np.int64) + (rare if marked else 0)
-                kept_at = np.minimum(at, 2**20 - 1)
+                first = np.concatenate((s[~m][:p], s[m][: max(0, p - rare)]))
+                at = np.minimum(np.arange(p, dtype=np.int64), 2**20 - 1)
+                name = np.frombuffer(cls[:8], np.int64)[0]
                 cols[0].append(first.view(np.int64))
-                cols[1].append(np.full(len(first), np.frombuffer(cls[:8], np.int64)[0]))
-                cols[2].append((kept_at << 20) | (len(s) << 40) | min(rare, 2**20 - 1))
+                cols[1].append(np.full(p, name))
+                cols[2].append((at << 20) | (len(s) << 40) | min(rare, 2**20 - 1))
+                cols[3].append(np.where(np.arange(p) < rare, -1, int(name) % SALTS).astype(np.int8))
             if cols[0]:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols], ["token", "c64", "meta"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols], ["token", "c64", "meta", "salt"])
 
     return run
 
@@ -212,30 +217,64 @@ def id_map(ids: DataFrame) -> bytes:
     return flags.tobytes()
 
 
-def _sets(shared, wanted, n: int, percent: int):
+def _asked(batches: Iterator[pa.RecordBatch], wanted, n: int) -> Iterator[tuple[int, bytes, np.ndarray]]:
+    """(doc_id, class, set) of the texts whose id the bitmap lets through; a row repeated in a partition comes once."""
+    want = _unpacked(wanted)
+    seen: set[tuple[int, bytes]] = set()
+
+    def through() -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            ids = pc.fill_null(b.column(b.schema.get_field_index("doc_id")), -1).to_numpy(zero_copy_only=False)
+            yield b.filter(pa.array(want[_id_bits(ids)]))
+
+    for b in slices(through(), "text", 1 << 19):
+        for doc, s in zip(b.column(b.schema.get_field_index("doc_id")).to_pylist(), token_sets(_text(b), n), strict=True):
+            key = (doc, class_of(s))
+            if len(s) and doc is not None and key not in seen:
+                if len(seen) < 50_000:
+                    seen.add(key)
+                yield *key, s
+
+
+def _rows(found: Iterator[tuple], schema: pa.Schema, value) -> Iterator[pa.RecordBatch]:
+    """Batches of the rows that ``value`` makes, cut at about a million numbers."""
+    out, size = [], 0
+    for doc, cls, s in found:
+        out.append((doc, cls, *value(s)))
+        size += len(s)
+        if size > 1_000_000:
+            yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+            out, size = [], 0
+    if out:
+        yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+
+
+_KEY = [pa.field("doc_id", pa.int64()), pa.field("cls", pa.binary())]
+_ORDERED = pa.schema([*_KEY, *[pa.field(k, pa.int64()) for k in ("n", "q", "twins2", "twins3")], *[pa.field(k, pa.list_(pa.int32())) for k in ("second", "third")]])
+_WHOLE = pa.schema([*_KEY, pa.field("tokens", pa.list_(pa.int64()))])
+
+
+def _ordered(shared, wanted, n: int, percent: int):
+    """Prefixes under orders 2 and 3, tokens cut to 32 bits; twins: tokens that the cut made equal to another."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        marks, want = _unpacked(shared), _unpacked(wanted)
+        marks = _unpacked(shared)
 
-        def asked(whole: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in whole:
-                ids = pc.fill_null(b.column(b.schema.get_field_index("doc_id")), -1).to_numpy(zero_copy_only=False)
-                yield b.filter(pa.array(want[_id_bits(ids)]))
+        def value(s: np.ndarray) -> tuple:
+            m = marks[(s >> U(64 - MAP_BITS)).astype(np.int64)]
+            q = min(len(s), LONGER * int(prefix_length(len(s), percent)))
+            cut_ = [np.unique((s[np.lexsort((s * order, m))[:q]] >> U(16)).astype(np.uint32).view(np.int32)) for order in ORDERS]
+            return (len(s), q, *[q - len(c) for c in cut_], *cut_)
 
-        for b in slices(asked(batches), "text", 1 << 19):
-            rows: list[list] = [[], [], [], []]
-            for s in token_sets(_text(b), n):
-                m = marks[(s >> U(64 - MAP_BITS)).astype(np.int64)]
-                p = int(prefix_length(len(s), percent)) if len(s) else 0
-                rows[0].append(class_of(s))
-                rows[1].append(s.view(np.int64))
-                for k, order in enumerate(ORDERS):
-                    rows[2 + k].append(s[np.lexsort((s * order, m))[:p]].view(np.int64))
-            kinds = [pa.binary(), *[pa.list_(pa.int64())] * 3]
-            yield pa.RecordBatch.from_arrays([b.column(b.schema.get_field_index("doc_id")), *[pa.array(r, k) for r, k in zip(rows, kinds, strict=True)]], ["doc_id", "cls", "tokens", "second", "third"])
+        return _rows(_asked(batches, wanted, n), _ORDERED, value)
 
     return run
 
 
+def _whole(wanted, n: int):
+    return lambda batches: _rows(_asked(batches, wanted, n), _WHOLE, lambda s: (s.view(np.int64),))
+
+
 def _fits(na: Column, pa_: Column, nb: Column, pb: Column, percent: int) -> Column:
     """Length and position filters for a pair that meets at places pa_, pb of order 1 (exact at the pair's first common token)."""
     least = F.ceil((na + nb) * percent / (100 + percent) - 1e-9)
@@ -244,8 +283,8 @@ def _fits(na: Column, pa_: Column, nb: Column, pb: Column, percent: int) -> Colu
     return (100 * F.least(na, nb) >= percent * F.greatest(na, nb)) & (room >= least)
 
 
-def _unpack(df: DataFrame, prefix: str) -> DataFrame:
-    return df.select("token", F.col("c64").alias(f"{prefix}"), F.shiftright("meta", 40).alias(f"n{prefix}"), (F.shiftright("meta", 20) % (1 << 20)).alias(f"p{prefix}"), (F.col("meta") % (1 << 20)).alias(f"r{prefix}"))
+def _unpack(df: DataFrame, prefix: str, *more: str) -> DataFrame:
+    return df.select("token", *more, F.col("c64").alias(f"{prefix}"), F.shiftright("meta", 40).alias(f"n{prefix}"), (F.shiftright("meta", 20) % (1 << 20)).alias(f"p{prefix}"), (F.col("meta") % (1 << 20)).alias(f"r{prefix}"))
 
 
 class Join:
@@ -260,20 +299,27 @@ class Join:
         total = self.rows.agg(F.sum("n_shingles")).first()[0] or 0
         spark = docs.sparkSession
         self.shared = spark.sparkContext.broadcast(frequent_map(self.docs, total, n, often))
+        release(spark)
 
     def candidates(self) -> tuple[DataFrame, DataFrame]:
-        """(pairs of c64 from unmarked tokens and stars, prefix rows of marked tokens)."""
-        rows = lambda marked: self.docs.mapInArrow(_prefixes(self.shared, self.n, self.percent, marked), "token bigint, c64 bigint, meta bigint")
-        # an unmarked token is in few documents, so its rows may meet in one window; most are in one class only and go here
-        w = Window.partitionBy("token")
-        few = rows(False).withColumn("low", F.min("c64").over(w)).withColumn("high", F.max("c64").over(w)).where("low < high")
-        few = cut(few.select("token", "c64", "meta").distinct())
+        """(pairs of c64 from rare tokens and stars, prefix rows of frequent tokens)."""
+        # an unmarked token is in few documents, so its rows may meet in one window; most are in one class only and go here.
+        # Rows of marked tokens are kept whatever they meet, and salted
+        rows = self.docs.mapInArrow(_prefixes(self.shared, self.n, self.percent), "token bigint, c64 bigint, meta bigint, salt byte")
+        w = Window.partitionBy("token", "salt")
+        rows = rows.withColumn("low", F.min("c64").over(w)).withColumn("high", F.max("c64").over(w)).withColumn("met", F.count(F.lit(1)).over(w))
+        rows = rows.where((F.col("salt") >= 0) | (F.col("low") < F.col("high")))
+        often = (F.col("salt") >= 0) | (F.col("met") > MANY)
+        rows = cut(rows.select("token", "c64", "meta", F.pmod("c64", F.lit(SALTS)).cast("int").alias("salt"), often.alias("often")).distinct())
+        few = rows.where("not often")
         a, b = _unpack(few, "a"), _unpack(few, "b")
         near = a.join(b, "token").where((F.col("a") < F.col("b")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent)).select("a", "b")
-        many = cut(_unpack(rows(True).distinct(), "a"))
-        center = many.groupBy("token").agg(F.min(F.struct("ra", "a", "na", "pa")).alias("c"), F.count(F.lit(1)).alias("size")).where("size > 1")
-        center = center.select("token", F.col("c.a").alias("b"), F.col("c.na").alias("nb"), F.col("c.pa").alias("pb"))
-        star = many.join(center, "token").where((F.col("a") != F.col("b")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent))
+        many = _unpack(rows.where("often"), "a", "salt")
+        part = many.groupBy("token", "salt").agg(F.min(F.struct("ra", "a", "na", "pa")).alias("c"), F.count(F.lit(1)).alias("size"))
+        center = part.groupBy("token").agg(F.min("c").alias("c"), F.sum("size").alias("size")).where("size > 1")
+        # the centre goes to each salt that the token has, so a token of a third of all rows is not one key
+        center = part.select("token", "salt").join(center, "token").select("token", "salt", F.col("c.a").alias("b"), F.col("c.na").alias("nb"), F.col("c.pa").alias("pb"))
+        star = many.join(center, ["token", "salt"]).where((F.col("a") != F.col("b")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent))
         star = star.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
         return near.unionByName(star).distinct(), many
 
@@ -292,60 +338,84 @@ class Join:
         t = c.join(twice, "c64", "left_semi").select("c64", "rep")
         return t.alias("x").join(t.alias("y"), F.col("x.c64") == F.col("y.c64")).where("x.rep < y.rep").select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b"))
 
-    def sets_of(self, pairs: DataFrame) -> DataFrame:
-        """Sets and further prefixes of the classes that occur in pairs."""
-        need = pairs.select(F.col("a").alias("rep")).unionByName(pairs.select(F.col("b").alias("rep"))).distinct()
-        need = cut(self.classes.join(need, "rep", "left_semi").select("rep", "cls"))
-        # texts stay where they are: a bitmap of the ids goes to them
-        wanted = self.docs.sparkSession.sparkContext.broadcast(id_map(need.select("rep")))
-        s = self.docs.mapInArrow(_sets(self.shared, wanted, self.n, self.percent), "doc_id bigint, cls binary, tokens array<bigint>, second array<bigint>, third array<bigint>")
-        s = s.join(need.withColumnRenamed("cls", "need_cls"), (F.col("doc_id") == F.col("rep")) & (F.col("cls") == F.col("need_cls")), "left_semi")
-        return cut(s.groupBy("doc_id").agg(*[F.first(c).alias(c) for c in ("tokens", "second", "third")]))
+    def meetings(self, many: DataFrame, extra: list[str], where: Column) -> DataFrame:
+        """Pairs of rows that meet at a frequent token and pass the filters and ``where``; left columns as they are, right ones with a for b.
+
+        A token of G classes gets about G / SALT_ROWS salts: its left rows are dealt over them, its right rows go to each.
+        """
+        size = many.groupBy("token", F.pmod("a", F.lit(SALTS)).alias("s")).agg(F.count(F.lit(1)).alias("k")).groupBy("token").agg(F.sum("k").alias("k")).where("k > 1")
+        size = size.select("token", F.least(F.lit(4096), 1 + F.expr(f"k div {SALT_ROWS}")).cast("int").alias("salts"))
+        rows = many.join(size, "token")
+        x = rows.withColumn("part", F.pmod(F.col("a"), F.col("salts")).cast("int")).drop("salts", "salt")
+        y = rows.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)))
+        y = y.select("token", "part", F.col("a").alias("b"), F.col("na").alias("nb"), F.col("pa").alias("pb"), *[F.col(f"{c}a").alias(f"{c}b") for c in extra])
+        fit = (F.col("a") < F.col("b")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent) & where
+        return x.join(y, ["token", "part"]).where(fit)
+
+    def asked(self, pairs: DataFrame) -> bytes:
+        """The bitmap of the representatives in pairs: texts stay where they are, and it goes to them."""
+        return id_map(pairs.select(F.col("a").alias("rep")).unionByName(pairs.select(F.col("b").alias("rep"))).distinct())
 
     def verified(self, pairs: DataFrame) -> DataFrame:
-        """The pairs that share prefixes under orders 2 and 3 and then reach the threshold on whole sets."""
-        pairs = cut(pairs)
-        s = self.sets_of(pairs)
-        # sort-merge at every size: sets are long, pairs short and many, and hot pairs are split at run time
-        side = lambda c, *names: s.select(F.col("doc_id").alias(c), *[F.col(x).alias(f"{x}_{c}") for x in names]).hint("merge")
-        p = pairs.join(side("a", "second", "third"), "a").join(side("b", "second", "third"), "b")
-        p = cut(p.where(F.arrays_overlap("second_a", "second_b") & F.arrays_overlap("third_a", "third_b")).select("a", "b"))
-        v = p.join(side("a", "tokens"), "a").join(side("b", "tokens"), "b")
+        """The pairs that agree under orders 2 and 3 and then reach the threshold on whole sets."""
+        send = self.docs.sparkSession.sparkContext.broadcast
+        c = self.classes.select("rep", "cls")
+        name = lambda s: c.select(F.col("rep").alias(s), F.col("cls").alias(f"cls_{s}"))
+        pairs = cut(pairs.join(name("a"), "a").join(name("b"), "b"))
+
+        def attach(left: DataFrame, right: DataFrame, side: str) -> DataFrame:
+            # sort-merge at every size: sets are long, pairs short and many, and hot pairs are split at run time
+            own = right.select(F.col("doc_id").alias(side), F.col("cls").alias(f"cls_{side}"), *[F.col(x).alias(f"{x}_{side}") for x in right.columns if x not in ("doc_id", "cls")])
+            return left.join(own.hint("merge"), [side, f"cls_{side}"])
+
+        p = cut(self.docs.mapInArrow(_ordered(self.shared, send(self.asked(pairs)), self.n, self.percent), _ddl(_ORDERED)))
+        least = F.ceil((F.col("n_a") + F.col("n_b")) * self.percent / (100 + self.percent) - 1e-9)
+        need = least + F.least(F.col("q_a") - F.col("n_a"), F.col("q_b") - F.col("n_b"))
+        agree = lambda k, twins: F.size(F.array_intersect(f"{k}_a", f"{k}_b")) >= need - F.least(f"{twins}_a", f"{twins}_b")
+        met = attach(attach(pairs, p, "a"), p, "b").where(agree("second", "twins2") & agree("third", "twins3"))
+        left = cut(met.select(*pairs.columns).distinct())
+        drop(pairs, p)
+        t = cut(self.docs.mapInArrow(_whole(send(self.asked(left)), self.n), _ddl(_WHOLE)))
+        v = attach(attach(left, t, "a"), t, "b")
         both = F.size(F.array_intersect("tokens_a", "tokens_b"))
         either = F.size("tokens_a") + F.size("tokens_b") - both
-        return cut(v.where(100 * both >= self.percent * either).select("a", "b"))
+        found = cut(v.where(100 * both >= self.percent * either).select("a", "b").distinct())
+        drop(left, t)
+        return found
 
     def links(self) -> DataFrame:
         """(a, b): the representatives of all pairs of classes at or above the threshold, also of those inside one component."""
         pairs, many = self.candidates()
-        b = many.select("token", F.col("a").alias("b"), F.col("na").alias("nb"), F.col("pa").alias("pb"))
-        met = many.join(b, "token").where((F.col("a") < F.col("b")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent)).select("a", "b")
+        met = self.meetings(many, [], F.lit(True)).select("a", "b")
         return self.verified(self.named(pairs.unionByName(met).distinct()).unionByName(self.namesakes()).distinct())
 
     def components(self) -> DataFrame:
         """(rep, component_id) of the classes that are linked with another."""
         pairs, many = self.candidates()
-        first = self.named(pairs).unionByName(self.namesakes()).distinct()
-        first = cut(first)
+        many = cut(many)
+        first = cut(self.named(pairs).unionByName(self.namesakes()).distinct())
         links = self.verified(first)
         label = components(links)
-        # around marked tokens: pairs of different components, not looked at yet
+        # around frequent tokens: pairs of different components, not looked at yet
         by_name = self.classes.select(F.col("c64").alias("a"), "rep").join(label, F.col("rep") == F.col("node"), "left")
-        by_name = by_name.select("a", "rep", F.coalesce("component", "rep").alias("component"))
-        m = many.join(by_name, "a")
-        several = m.groupBy("token").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("token")
-        m = cut(m.join(several, "token", "left_semi"))
-        x = m.select("token", F.col("rep").alias("a"), "na", "pa", F.col("component").alias("ca"))
-        y = m.select("token", F.col("rep").alias("b"), F.col("na").alias("nb"), F.col("pa").alias("pb"), F.col("component").alias("cb"))
-        fit = (F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent)
-        rest = cut(x.join(y, "token").where(fit).select("a", "b").distinct().join(first, ["a", "b"], "left_anti"))
+        m = many.drop("salt").join(by_name.select("a", "rep", F.coalesce("component", "rep").alias("ca")), "a")
+        several = m.groupBy("token").agg(F.min("ca").alias("low"), F.max("ca").alias("high")).where("low < high").select("token")
+        m = cut(m.join(several, "token", "left_semi").drop("a").withColumnRenamed("rep", "a"))
+        rest = cut(self.meetings(m, ["c"], F.col("ca") != F.col("cb")).select("a", "b").distinct().join(first, ["a", "b"], "left_anti"))
+        drop(many, m, first)
         if rest.limit(1).count():
             more = self.verified(rest)
             if more.limit(1).count():
                 label = components(links.unionByName(more))
+        drop(rest)
         return label.select(F.col("node").alias("rep"), F.col("component").alias("component_id"))
 
 
+def _ddl(schema: pa.Schema) -> str:
+    kinds = {pa.int64(): "bigint", pa.binary(): "binary", pa.list_(pa.int32()): "array<int>", pa.list_(pa.int64()): "array<bigint>"}
+    return ", ".join(f"{f.name} {kinds[f.type]}" for f in schema)
+
+
 def _c64(cls: Column) -> Column:
     """The first eight bytes of a class digest as a little-endian signed number."""
     b = F.hex(cls)
