@@ -88,6 +88,7 @@ def test_mixing(docs):
     for s in order:
         assert target[s] == pytest.approx(want[s])
         assert abs(per[s] - want[s]) <= max(0.06 * want[s], 3)
+    assert sum(abs(per[s] - want[s]) for s in order) <= 0.01 * sum(want.values())
 
 
 def test_mixing_permutation_and_rows(spark, docs):
@@ -100,8 +101,38 @@ def test_mixing_permutation_and_rows(spark, docs):
     for r in mixed.collect():
         words[r["doc_id"]] += len(WORD.findall(r["text"]))
     assert all(words[i] == r["taken"] for i, r in want.items())
-    counts = mixing.shard_counts(mixing.slots(mixing.pieces(docs)[0], 16))
-    assert counts.groupBy("shard").sum("n_slots").where("`sum(n_slots)` > 16").count() == 0
+    # the drawn counts: every shard but the last is full, every source gets its slots, and the slots of shards number them without gaps
+    plan = mixing.pieces(docs)[0]
+    drawn = mixing.draws(plan, 16).collect()
+    per_shard, per_source = Counter(), Counter()
+    for r in drawn:
+        per_shard[r["shard"]] += r["n"]
+        per_source[r["rank"]] += r["n"]
+    assert set(list(per_shard[k] for k in sorted(per_shard))[:-1]) == {16} and per_source == {r["rank"]: r["quota"] for r in plan.collect() if r["quota"]}
+    numbers = defaultdict(list)
+    for r in mixing.slots(plan, 16).collect():
+        numbers[r["rank"]].append(r["k"])
+    assert all(sorted(v) == list(range(per_source[k])) for k, v in numbers.items())
+    # counts vary from shard to shard as a draw does
+    top = max(per_source, key=per_source.get)
+    assert len({r["n"] for r in drawn if r["rank"] == top}) > 3
+
+
+def test_mixing_repeated_rows(spark):
+    # a hundred rows under seven doc_ids, some with other texts, some repeated whole: each row's own words, no namesake's
+    data = [(k % 7, " ".join(f"w{k % 35}x{j}" for j in range(1 + k % 35)), "s" if k % 2 else "t", k % 35, {"m": 1}) for k in range(100)]
+    d = spark.createDataFrame(data, "doc_id bigint, text string, source string, key int, rank map<string,int>").repartition(4)
+    sizes = mixing.mixed_sizes(d).collect()
+    mixed = mixing.mixed_rows(d)
+    assert mixed.columns[: len(d.columns)] == d.columns
+    words, taken = Counter(), Counter()
+    for r in mixed.collect():
+        w = WORD.findall(r["text"])
+        assert {x.split("x")[0] for x in w} == {f"w{r['key']}"}
+        words[r["doc_id"]] += len(w)
+    for r in sizes:
+        taken[r["doc_id"]] += r["taken"]
+    assert words == taken and sum(taken.values()) > 1500
 
 
 def brute_join(data, n, percent):
