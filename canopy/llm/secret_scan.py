@@ -3,12 +3,17 @@
 Spans are code points, end exclusive.  A function that gives all matches gives no places, so places come from the
 text between matches: gaps and matches alternate, and one running sum over their lengths finds every start.
 
-Candidates of the method are runs of at least ``LEAST`` encoding characters.  For each, an encoding is inferred (hex,
-base 32, base 64) and three tests ask whether its symbols look drawn at random: chi-squared uniformity over the alphabet,
-runs above and below the middle, and lag-one serial correlation.  Under the other hypothesis, ordinary text, the
-kind of character (lower, upper, digit, other) seldom changes from one place to the next; a Chernoff bound on the changes
-seen gives a p-value that takes length into account.  Benjamini-Hochberg over all candidates of the corpus sets how small it must
-be; the step-up rule needs only a histogram of scores, so no ranking of candidates is ever made.
+Candidates of the method are runs of at least ``LEAST`` encoding characters outside base spans.  For each, an encoding is inferred (hex,
+base 32, base 64, letters of one case; digits alone are numbers and stay out) and three tests look at its symbols: chi-squared uniformity over the alphabet,
+runs, and lag-one serial correlation.  They are read twice:
+
+* against *random symbols*: a candidate that any test puts further out than ``FAR_OUT`` deviations is not random, whatever else;
+* against *ordinary text* of its encoding and length (``TEXT``): text is uneven over the alphabet, changes the kind of character seldom (letters of
+  one case: goes from vowel to consonant often), and neighbours resemble (or, for vowels, oppose) each other.  Each test gives a p-value that text would
+  come so near to random; the two that look at order depend on each other and count as one (the smaller, doubled), and Fisher's rule joins them with the first.
+
+The longer a string, the smaller its p-value can be.  Benjamini-Hochberg over all candidates of the corpus sets how small it must
+be; the step-up rule needs only a histogram of scores -ln p, so no ranking of candidates is ever made.
 
 Cases: null text counts as empty; texts without matches give counts 0, the digest of the empty string and an empty span list; repeated
 rows each give a row; an empty table gives no rows; other columns are ignored; texts are scanned whole.
@@ -32,14 +37,18 @@ KINDS = ("assign", "access", "hex", "random")
 
 LEAST = 20
 CANDIDATE = rf"[A-Za-z0-9+/_-]{{{LEAST},}}={{0,2}}"
-ALPHABETS = {"hex": "0123456789abcdef", "base32": "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "base64": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"}
+ALPHABETS = {"hex": "0123456789abcdef", "base32": "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "base64": "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/", "lower": "abcdefghijklmnopqrstuvwxyz", "upper": "ABCDEFGHIJKLMNOPQRSTUVWXYZ"}
 #: A candidate passes the battery when no test is further out than this many standard deviations.
 FAR_OUT = 4.0
-#: Chance that the kind of character changes from one place to the next in ordinary text.
-CHANGE = 0.08
-FALSE_DISCOVERIES = 0.01
+# Fixed values, the text that each encoding might be instead: chance that two symbols are equal, chance that the kind changes from one place to
+# the next, serial correlation of the kind.  The kinds of letters of one case are vowel and consonant.
+TEXT = {"hex": (0.2, 0.08, 0.4), "base32": (0.065, 0.08, 0.4), "base64": (0.065, 0.08, 0.4), "lower": (0.065, 0.55, -0.3), "upper": (0.065, 0.55, -0.3)}
+FALSE_DISCOVERIES = 0.05
+LN2 = math.log(2)
 BIN, BINS = 0.05, 80_000
 BLOCK = 256
+#: Code points of a cell in which candidates and base spans meet.
+CELL = 64
 
 
 def _sums(a: Column) -> Column:
@@ -73,41 +82,72 @@ def _sum(a: Column) -> Column:
     return F.aggregate(a, F.lit(0.0), lambda s, x: s + x.cast("double"))
 
 
+def _by_encoding(values: dict) -> Column:
+    first, *rest = values.items()
+    out = F.when(F.col("encoding") == first[0], F.lit(first[1]))
+    for k, v in rest:
+        out = out.when(F.col("encoding") == k, F.lit(v))
+    return out
+
+
+def _out(z: Column) -> Column:
+    """-ln of (a bound of) the normal tail beyond z deviations, 0 on the wrong side."""
+    return F.when(z > 0, z * z / 2 + LN2).otherwise(0.0)
+
+
 def scored(c: DataFrame) -> DataFrame:
-    """Candidates (column v) with encoding, the three z-scores and the score -ln p of the text hypothesis."""
-    kind = F.when(F.col("v").rlike("^([0-9a-f]+|[0-9A-F]+)$"), "hex").when(F.col("v").rlike("^[A-Z2-7]+={0,2}$"), "base32").otherwise("base64")
-    c = c.withColumn("encoding", kind)
+    """Candidates (column v) with encoding, the three statistics against random symbols, -ln p of each against text, and the joint score."""
     plain = F.regexp_replace("v", "=+$", "")
+    kind = F.when(plain.rlike("^[0-9]+$"), "digits").when(plain.rlike("^([0-9a-f]+|[0-9A-F]+)$") & plain.rlike("[0-9]") & plain.rlike("[A-Fa-f]"), "hex")
+    kind = kind.when(plain.rlike("^[a-z]+$"), "lower").when(plain.rlike("^[A-Z]+$"), "upper").when(plain.rlike("^[A-Z2-7]+$"), "base32").otherwise("base64")
+    c = c.withColumn("encoding", kind)
     plain = F.when(F.col("encoding") == "hex", F.lower(plain)).otherwise(F.translate(plain, "-_", "+/"))
-    letters = F.when(F.col("encoding") == "hex", ALPHABETS["hex"]).when(F.col("encoding") == "base32", ALPHABETS["base32"]).otherwise(ALPHABETS["base64"])
-    c = c.withColumn("plain", plain).withColumn("letters", letters).withColumn("k", F.length("letters").cast("double"))
-    c = c.withColumn("x", F.transform(F.split("plain", ""), lambda ch: F.instr(F.col("letters"), ch) - 1)).withColumn("n", F.size("x").cast("double"))
+    c = c.withColumn("plain", plain).where("encoding <> 'digits'").withColumn("letters", _by_encoding(ALPHABETS)).withColumn("k", F.length("letters").cast("double"))
+    c = c.withColumn("x", F.transform(F.filter(F.split("plain", ""), lambda ch: ch != ""), lambda ch: F.instr(F.col("letters"), ch) - 1)).withColumn("n", F.size("x").cast("double"))
     # chi-squared uniformity
     squares = F.aggregate(F.array_distinct("x"), F.lit(0.0), lambda s, u: s + F.pow(F.size(F.filter("x", lambda y: y == u)).cast("double"), 2))
     c = c.withColumn("chi2", F.col("k") / F.col("n") * squares - F.col("n"))
-    c = c.withColumn("z_chi2", (F.col("chi2") - (F.col("k") - 1)) / F.sqrt(2 * (F.col("k") - 1) * (F.col("n") - 1) / F.col("n")))
+    spread = 2 * (F.col("k") - 1) * (F.col("n") - 1) / F.col("n")
+    c = c.withColumn("z_chi2", (F.col("chi2") - (F.col("k") - 1)) / F.sqrt(spread))
     # runs above and below the middle of the alphabet
     c = c.withColumn("up", F.transform("x", lambda y: (y * 2 >= F.col("k")).cast("int")))
     c = c.withColumn("n1", _sum(F.col("up"))).withColumn("n2", F.col("n") - F.col("n1"))
     pairs = lambda a: F.zip_with(F.slice(a, 1, F.size("x") - 1), F.slice(a, 2, F.size("x") - 1), lambda p, q: F.struct(p.alias("p"), q.alias("q")))
-    c = c.withColumn("n_runs", 1 + _sum(F.transform(pairs("up"), lambda z: (z["p"] != z["q"]).cast("int"))))
+    changes = lambda a: _sum(F.transform(pairs(a), lambda z: (z["p"] != z["q"]).cast("int")))
+    c = c.withColumn("n_runs", 1 + changes("up"))
     both = 2 * F.col("n1") * F.col("n2")
     var = both * (both - F.col("n")) / (F.col("n") * F.col("n") * (F.col("n") - 1))
     c = c.withColumn("z_runs", F.when(var > 0, (F.col("n_runs") - both / F.col("n") - 1) / F.sqrt(var)).otherwise(99.0))
-    # lag-one serial correlation
-    c = c.withColumn("mean", _sum(F.col("x")) / F.col("n"))
-    spread = _sum(F.transform("x", lambda y: F.pow(y - F.col("mean"), 2)))
-    joint = _sum(F.transform(pairs("x"), lambda z: (z["p"] - F.col("mean")) * (z["q"] - F.col("mean"))))
-    c = c.withColumn("spread", spread).withColumn("z_serial", F.when(F.col("spread") > 0, (joint / F.col("spread") + 1 / F.col("n")) * F.sqrt("n")).otherwise(99.0))
-    # text hypothesis: changes of the kind of character, Chernoff bound of the binomial tail
-    kinds = F.transform(F.split("v", ""), lambda ch: F.when(ch.rlike("[a-z]"), 0).when(ch.rlike("[A-Z]"), 1).when(ch.rlike("[0-9]"), 2).otherwise(3))
-    c = c.withColumn("kinds", kinds).withColumn("steps", F.length("v") - 1.0)
-    changes = F.zip_with(F.slice("kinds", 1, F.size("kinds") - 1), F.slice("kinds", 2, F.size("kinds") - 1), lambda p, q: (p != q).cast("int"))
-    c = c.withColumn("rate", F.least(F.lit(1 - 1e-9), _sum(changes) / F.col("steps")))
-    gain = F.col("rate") * F.log(F.col("rate") / CHANGE) + (1 - F.col("rate")) * F.log((1 - F.col("rate")) / (1 - CHANGE))
-    c = c.withColumn("score", F.when(F.col("rate") > CHANGE, F.col("steps") * gain).otherwise(0.0))
-    ok = (F.abs("z_chi2") <= FAR_OUT) & (F.abs("z_runs") <= FAR_OUT) & (F.abs("z_serial") <= FAR_OUT)
-    return c.withColumn("random", ok)
+
+    def serial(a: str) -> Column:
+        """Lag-one correlation; null where nothing varies."""
+        mean = _sum(F.col(a)) / F.col("n")
+        total = _sum(F.transform(a, lambda y: F.pow(y - F.col(f"{a}_mean"), 2)))
+        joint = _sum(F.transform(pairs(a), lambda z: (z["p"] - F.col(f"{a}_mean")) * (z["q"] - F.col(f"{a}_mean"))))
+        nonlocal c
+        c = c.withColumn(f"{a}_mean", mean).withColumn(f"{a}_total", total)
+        return F.when(F.col(f"{a}_total") > 0, joint / F.col(f"{a}_total"))
+
+    r = serial("x")
+    c = c.withColumn("z_serial", F.coalesce((r + 1 / F.col("n")) * F.sqrt("n"), F.lit(99.0)))
+    # against text
+    c = c.withColumn("same", _by_encoding({e: t[0] for e, t in TEXT.items()})).withColumn("change", _by_encoding({e: t[1] for e, t in TEXT.items()})).withColumn("alike", _by_encoding({e: t[2] for e, t in TEXT.items()}))
+    one_case = F.col("encoding").isin("lower", "upper")
+    kinds = lambda ch: F.when(one_case, ch.rlike("[aeiouyAEIOUY]").cast("int")).otherwise(F.when(ch.rlike("[a-z]"), 0).when(ch.rlike("[A-Z]"), 1).when(ch.rlike("[0-9]"), 2).otherwise(3))
+    c = c.withColumn("kinds", F.transform(F.filter(F.split("plain", ""), lambda ch: ch != ""), kinds))
+    c = c.withColumn("kind", F.transform("kinds", lambda q: F.when(one_case, q).otherwise((q == F.element_at("kinds", 1)).cast("int"))))
+    uneven = (F.col("n") - 1) * (F.col("k") * F.col("same") - 1)
+    c = c.withColumn("p_chi2", _out((F.col("k") - 1 + uneven - F.col("chi2")) / F.sqrt(spread + 4 * uneven)))
+    c = c.withColumn("rate", F.greatest(F.lit(1e-9), F.least(F.lit(1 - 1e-9), changes("kinds") / (F.col("n") - 1))))
+    gain = F.col("rate") * F.log(F.col("rate") / F.col("change")) + (1 - F.col("rate")) * F.log((1 - F.col("rate")) / (1 - F.col("change")))
+    nearer = F.when(one_case, F.col("rate") < F.col("change")).otherwise(F.col("rate") > F.col("change"))
+    c = c.withColumn("p_runs", F.when(nearer, (F.col("n") - 1) * gain).otherwise(0.0))
+    r = serial("kind")
+    apart = (F.atanh("alike") - F.atanh(F.greatest(F.lit(-0.999), F.least(F.lit(0.999), r)))) * F.sqrt(F.col("n") - 3)
+    c = c.withColumn("p_serial", F.coalesce(_out(F.when(one_case, -apart).otherwise(apart)), F.lit(0.0)))
+    total = F.col("p_chi2") + F.greatest(F.lit(0.0), F.greatest("p_runs", "p_serial") - LN2)
+    c = c.withColumn("score", F.greatest(F.lit(0.0), total - F.log1p(total)))
+    return c.withColumn("random", (F.abs("z_chi2") <= FAR_OUT) & (F.abs("z_runs") <= FAR_OUT) & (F.abs("z_serial") <= FAR_OUT))
 
 
 def least_score(candidates: DataFrame, q: float = FALSE_DISCOVERIES) -> float:
@@ -133,9 +173,13 @@ def secrets(docs: DataFrame, q: float = FALSE_DISCOVERIES) -> DataFrame:
     tag = lambda a, k: F.transform(a, lambda x: F.struct(x["s"].alias("s"), F.lit(k).alias("k"), x["e"].alias("e")))
     base = F.array_sort(F.concat(tag("assign", 0), tag("access", 1), tag("hex", 2)))
     d = d.withColumn("base", base)
-    free = F.filter("candidates", lambda x: ~F.exists("base", lambda b: (b["s"] < x["e"]) & (x["s"] < b["e"])))
-    d = cut(d.select("row", "doc_id", *[F.size(k).cast("long").alias(f"n_{k}") for k in KINDS[:3]], "base", free.alias("candidates")))
-    c = scored(d.select("row", F.explode("candidates").alias("c")).select("row", F.col("c.s").alias("s"), F.col("c.e").alias("e"), F.col("c.v").alias("v")))
+    d = cut(d.select("row", "doc_id", *[F.size(k).cast("long").alias(f"n_{k}") for k in KINDS[:3]], "base", "candidates"))
+    c = d.select("row", F.explode("candidates").alias("c")).select("row", F.col("c.s").alias("s"), F.col("c.e").alias("e"), F.col("c.v").alias("v"))
+    # candidates that overlap no base span: both are dealt over cells of the text, so a text with very many of each costs no more than its length
+    cells = F.explode(F.expr(f"sequence(s div {CELL}, (e - 1) div {CELL})")).alias("cell")
+    b = d.select("row", F.explode("base").alias("b")).select("row", F.col("b.s").alias("s"), F.col("b.e").alias("e")).select("row", F.col("s").alias("bs"), F.col("e").alias("be"), cells)
+    over = c.select("row", "s", "e", cells).join(b, ["row", "cell"]).where("bs < e and s < be").select("row", "s").distinct()
+    c = scored(c.join(over, ["row", "s"], "left_anti"))
     c = cut(c.select("row", "s", "e", "score", "random"))
     least = least_score(c, q)
     hit = c.where(F.col("random") & (F.col("score") >= least)) if math.isfinite(least) else c.where("false")

@@ -332,6 +332,118 @@ def test_secret_scan(spark, docs):
     assert got[5]["spans"] == f"random:4:{4 + len(planted)}" and got[7]["spans"] == "" and got[2]["spans"] == ""
 
 
+def plain_score(v):
+    """(encoding, passes the battery, -ln p against text) of a candidate, in plain Python."""
+    import math
+
+    p = v.rstrip("=")
+    if re.fullmatch("[0-9]+", p):
+        return "digits", False, 0.0
+    if re.fullmatch("[0-9a-f]+|[0-9A-F]+", p) and re.search("[0-9]", p) and re.search("[A-Fa-f]", p):
+        e, p = "hex", p.lower()
+    else:
+        e = "lower" if re.fullmatch("[a-z]+", p) else "upper" if re.fullmatch("[A-Z]+", p) else "base32" if re.fullmatch("[A-Z2-7]+", p) else "base64"
+        p = p.replace("-", "+").replace("_", "/")
+    alphabet = secret_scan.ALPHABETS[e]
+    k, n, x = len(alphabet), len(p), np.array([alphabet.index(ch) for ch in p], float)
+    chi2 = k / n * sum(q * q for q in Counter(p).values()) - n
+    var = 2 * (k - 1) * (n - 1) / n
+    up = x * 2 >= k
+    n1, n2 = up.sum(), (~up).sum()
+    both = 2.0 * n1 * n2
+    rv = both * (both - n) / (n * n * (n - 1))
+    z_runs = (1 + (up[1:] != up[:-1]).sum() - both / n - 1) / math.sqrt(rv) if rv > 0 else 99
+
+    def serial(y):
+        y = np.asarray(y, float) - np.mean(y)
+        return (y[1:] * y[:-1]).sum() / (y * y).sum() if (y * y).sum() > 0 else None
+
+    r = serial(x)
+    z_serial = (r + 1 / n) * math.sqrt(n) if r is not None else 99
+    same, change, alike = secret_scan.TEXT[e]
+    case = e in ("lower", "upper")
+    kinds = [int(ch in "aeiouyAEIOUY") if case else 0 if ch.islower() else 1 if ch.isupper() else 2 if ch.isdigit() else 3 for ch in p]
+    tail = lambda z: z * z / 2 + math.log(2) if z > 0 else 0.0
+    uneven = (n - 1) * (k * same - 1)
+    p_chi2 = tail((k - 1 + uneven - chi2) / math.sqrt(var + 4 * uneven))
+    rate = min(1 - 1e-9, max(1e-9, sum(a != b for a, b in zip(kinds, kinds[1:])) / (n - 1)))
+    gain = rate * math.log(rate / change) + (1 - rate) * math.log((1 - rate) / (1 - change))
+    p_runs = (n - 1) * gain if (rate < change if case else rate > change) else 0.0
+    r = serial(kinds if case else [int(q == kinds[0]) for q in kinds])
+    apart = 0.0 if r is None else (math.atanh(alike) - math.atanh(max(-0.999, min(0.999, r)))) * math.sqrt(n - 3)
+    p_serial = 0.0 if r is None else tail(-apart if case else apart)
+    w = p_chi2 + max(0.0, max(p_runs, p_serial) - math.log(2))
+    return e, max(abs((chi2 - (k - 1)) / math.sqrt(var)), abs(z_runs), abs(z_serial)) <= 4, max(0.0, w - math.log1p(w))
+
+
+def test_secret_battery_against_plain_python(spark):
+    rng = np.random.default_rng(5)
+    draw = lambda letters, n: "".join(letters[k] for k in rng.integers(0, len(letters), n))
+    a = secret_scan.ALPHABETS
+    kinds = {"base64": a["base64"][:62], "base32": a["base32"], "hex": "0123456789ABCDEF", "lower": a["lower"], "upper": a["upper"]}
+    parts = ["tion", "ment", "ing", "Ver", "lich", "keit", "and", "the", "over", "read", "on", "ment", "name", "Index", "table", "schen"]
+    data, planted = [], {}
+    for k in range(300):
+        plain = "".join(parts[j] for j in rng.integers(0, len(parts), 7))
+        data.append((k, f"see {plain} and 12345678901234567890{k} there"))
+    for kind, letters in kinds.items():
+        for n in (20, 24, 32, 40, 120):
+            for _ in range(8):
+                v = draw(letters, n)
+                planted[len(data)] = (kind, n, v)
+                data.append((len(data), f"é word {v} word"))
+    got = by_id(secret_scan.secrets(spark.createDataFrame(data, "doc_id bigint, text string")))
+    every = [(i, m.start(), m.end(), plain_score(m[0])) for i, t in data for m in re.finditer(secret_scan.CANDIDATE, t) if not re.search(secret_scan.HEX, m[0]) and "AKIA" not in m[0]]
+    every = [x for x in every if x[3][0] != "digits"]
+    least, seen = np.inf, 0
+    bins = Counter(int(x[3][2] / secret_scan.BIN) for x in every if x[3][1])
+    for b in sorted(bins, reverse=True):
+        seen += bins[b]
+        if -b * secret_scan.BIN <= np.log(secret_scan.FALSE_DISCOVERIES * seen / len(every)):
+            least = b * secret_scan.BIN
+    want = {i: f"random:{s}:{e}" for i, s, e, x in every if x[1] and x[2] >= least - 1e-9}
+    found = {i: r["spans"] for i, r in got.items() if "random" in r["spans"]}
+    assert found == want
+    assert not [i for i in found if i < 300]  # no ordinary string
+    share = Counter((k, n) for i, (k, n, _) in planted.items() if i in found)
+    assert all(share["base64", n] >= 7 for n in (20, 24, 32, 40)) and all(share["hex", n] >= 6 for n in (20, 24, 32, 40))
+    assert share["base32", 40] >= 4 and share["lower", 120] >= 2
+    print({k: v / 8 for k, v in sorted(share.items())})
+
+
+def test_quality_rules_against_plain_python(spark):
+    rng = np.random.default_rng(8)
+    lines = [" ".join(f"c{k}w{j}" for j in range(int(rng.integers(3, 40)))) for k in range(40)]
+    data = []
+    for k in range(400):
+        host = ["a", "a", "a", "b", None][k % 5]
+        body = [" ".join(f"d{k}l{q}w{j}" for j in range(int(rng.integers(1, 30)))) for q in range(int(rng.integers(1, 6)))]
+        common = [lines[int(j)].upper() if rng.random() < 0.3 else " " + lines[int(j)] + "\t" for j in rng.zipf(1.3, int(rng.integers(0, 6))) if j < 40]
+        text = body + common
+        rng.shuffle(text)
+        data.append((k, "\n".join(text) if k % 50 else None, host))
+    data += [(400 + k, data[7][1], "a") for k in range(60)]  # copies count once
+    words, norm = {}, {}
+    for i, t, h in data:
+        norm[i] = [re.sub("[A-Z]", lambda m: m[0].lower(), x).strip(" \t") for x in (t or "").split("\n") if WORD.search(x)]
+        words[i] = len(WORD.findall(t or ""))
+    docs_of, hosts = defaultdict(set), defaultdict(set)
+    for i, t, h in data:
+        hosts[h].add(t or "")
+        for x in norm[i]:
+            docs_of[h, x].add(t)
+    often = {key for key, v in docs_of.items() if len(v) > quality_rules.LINE_DOCS and len(v) > quality_rules.LINE_SHARE * len(hosts[key[0]])}
+    got = by_id(quality_rules.quality_rules(spark.createDataFrame(data, "doc_id bigint, text string, source string")))
+    depleted = 0
+    for i, t, h in data:
+        lost = sum(len(x.split()) for x in norm[i] if (h, x) in often)
+        left = words[i] - lost
+        gone = lost > 0 and (left < quality_rules.LEFT_WORDS or left < quality_rules.LEFT_SHARE * words[i])
+        depleted += gone
+        assert got[i]["removed_words"] == lost and got[i]["kept"] == (not got[i]["base_failed"] and not gone)
+    assert depleted > 10 and len(often) > 5
+
+
 def test_many_matches_in_one_text(spark):
     t = " ".join(f"token=abcdef{k:04d}" for k in range(700))
     d = spark.createDataFrame([(1, t)], "doc_id bigint, text string")
