@@ -1,10 +1,11 @@
 """Main text of web pages by line-block distribution.
 
 Markup is stripped to lines, one per block element in page order.  A line weighs its text outside links; lines inside menus, forms,
-adverts, notices, comments and the like weigh nothing, and where a page marks an article, only lines inside it
-weigh.  The sum of weights over a sliding window of lines is the block distribution: it surges where running text begins
-and dives where it ends.  Lines between a surge and its dive are kept, if the distribution rises high enough there, and so are lines of the same
-content block (the element around them) before or after, however far an advert or a list of links is between them.  Nothing inside a marked article has to rise.
+adverts, notices, comments and the like weigh nothing, and where a page marks an article, just the lines inside it
+weigh, with all their text.  The sum of weights over a sliding window of lines is the block distribution: it surges where running text begins
+and dives where it ends; the border of an element that holds blocks together (``AROUND``) is a stretch of empty lines.  Lines between a surge and its dive are kept,
+if the distribution rises high enough there, and so are lines of the same
+content block (the element around them) before or after, however far an advert or a list of links is between them.  Where a page marks its article, any rise is enough.
 
 Cases: null or empty html gives an empty text; tags left open end with their parent or the page; a page of plain text is one line;
 repeated rows each give a row; an empty table gives no rows; other columns are ignored; pages are read whole.
@@ -24,7 +25,7 @@ from canopy.llm.common import slices
 
 WINDOW = 3
 #: A window sum that is running text anyhow, and the share of the page's highest sum that is enough on sparse pages.
-SURGE = 86
+SURGE = 150
 SURGE_SHARE = 0.3
 
 # Element names and the words in class, id and role that mark what isn't the article.
@@ -149,41 +150,52 @@ def lines(page: str) -> list[tuple[str, int, bool, bool, int]]:
     return out
 
 
-def main_text(page: str | None) -> str:
-    """The kept lines of a page, joined by line feeds."""
+def distribution(weight: list[int], around: list[int], window: int = WINDOW) -> tuple[list[int], list[int]]:
+    """(window sums, line of each or -1): lines in page order, with ``window`` empty ones wherever the element around them changes."""
+    spread, line = [], []
+    for k, w in enumerate(weight):
+        if k and around[k] != around[k - 1]:
+            spread += [0] * window
+            line += [-1] * window
+        spread.append(w)
+        line.append(k)
+    total = [0]
+    for w in spread:
+        total.append(total[-1] + w)
+    n = len(spread)
+    return [total[min(n, i + window)] - total[i] for i in range(n)], line
+
+
+def main_text(page: str | None, surge: float = SURGE, share: float = SURGE_SHARE) -> str:
+    """The kept lines of a page, joined by line feeds.  With ``share`` 0 any rise is a surge."""
     if not page:
         return ""
     rows = lines(page)
-    if any(article for _, _, article, _, _ in rows):
-        return "\n".join(text for text, _, article, _, _ in rows if article)
-    weight = [w for _, w, _, _, _ in rows]
-    n = len(weight)
-    total = [0]
-    for w in weight:
-        total.append(total[-1] + w)
-    block = [total[min(n, i + WINDOW)] - total[i] for i in range(n)]
-    least = min(SURGE, SURGE_SHARE * max(block, default=0))
+    marked = any(article for _, _, article, _, _ in rows)
+    weight = [(len(text) if article else 0) if marked else w for text, w, article, _, _ in rows]
+    block, line = distribution(weight, [0 if marked else x[4] for x in rows])
+    least = 0 if marked else min(surge, share * max(block, default=0)) if share else 0
     own: dict[int, list[int]] = {}  # the lines that weigh, by the element around them
     for k, w in enumerate(weight):
         if w > 0:
             own.setdefault(rows[k][4], []).append(k)
-    kept = [False] * n
+    kept = [False] * len(rows)
     i = 0
-    while i < n:
+    while i < len(block):
         if block[i] == 0:
             i += 1
             continue
         dive = i  # a surge begins here and lasts until a whole window is empty
-        while dive < n and block[dive] > 0:
+        while dive < len(block) and block[dive] > 0:
             dive += 1
         if max(block[i:dive]) >= least:
-            inside = [k for k in range(i, dive) if weight[k] > 0]
+            inside = [k for k in line[i:dive] if k >= 0 and weight[k] > 0]
             kept[inside[0] : inside[-1] + 1] = [True] * (inside[-1] + 1 - inside[0])
             for a in {rows[k][4] for k in inside}:
                 first, last = own[a][0], own[a][-1]
                 kept[first : last + 1] = [True] * (last + 1 - first)
         i = dive
-    return "\n".join(text for (text, _, _, dropped, _), k in zip(rows, kept, strict=True) if k and not dropped)
+    return "\n".join(text for (text, _, article, dropped, _), k in zip(rows, kept, strict=True) if k and (article if marked else not dropped))
 
 
 def _extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

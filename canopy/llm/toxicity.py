@@ -69,15 +69,23 @@ def ftrl(examples: list[np.ndarray], y: np.ndarray, bits: int = BITS) -> tuple[n
     return at, w[at], float(w[-1])
 
 
-def _fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    rows = []
+def _examples(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """key, doc_id, label, places: the distinct features of each text, at most ``2**BITS`` of four bytes whatever its length."""
     for b in slices(batches, "text"):
         text = pc.fill_null(b.column(b.schema.get_field_index("text")), "")
         row, place = features(text)
         order = np.argsort(row, kind="stable")
         parts = np.split(place[order], np.cumsum(np.bincount(row, minlength=len(text)))[:-1])
+        cols = [b.column(b.schema.get_field_index(c)) for c in ("key", "doc_id", "label")]
+        yield pa.RecordBatch.from_arrays([*cols, pa.array([np.unique(p).astype(np.int32) for p in parts], pa.list_(pa.int32()))], ["key", "doc_id", "label", "places"])
+
+
+def _fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    rows = []
+    for b in batches:
+        places = b.column(b.schema.get_field_index("places"))
         meta = (b.column(b.schema.get_field_index(c)).to_pylist() for c in ("key", "doc_id", "label"))
-        rows += [(k, d, y, np.unique(p).astype(np.int32)) for k, d, y, p in zip(*meta, parts, strict=True)]
+        rows += [(k, d, y, places[i].values.to_numpy()) for i, (k, d, y) in enumerate(zip(*meta, strict=True))]
     rows.sort(key=lambda r: (r[0], r[1], len(r[3])))
     if rows:
         at, w, bias = ftrl([r[3] for r in rows], np.array([r[2] for r in rows], float))
@@ -87,7 +95,9 @@ def _fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 def train(docs: DataFrame, labels: DataFrame, label: str = "toxic", most: int = SAMPLE) -> tuple[np.ndarray, np.ndarray, float]:
     """Fitted in one task on at most ``most`` rows; only non-zero weights come back."""
     s = sample(docs.withColumn("doc_id", F.col("doc_id").cast("long")), labels.withColumn("doc_id", F.col("doc_id").cast("long")), label, most)
-    m = s.repartition(1).mapInArrow(_fit, "place bigint, weight double").toPandas().sort_values("place")
+    # features are made where the texts lie; only their places go to the one task
+    e = s.mapInArrow(_examples, "key bigint, doc_id bigint, label int, places array<int>")
+    m = e.repartition(1).mapInArrow(_fit, "place bigint, weight double").toPandas().sort_values("place")
     if not len(m):
         return np.zeros(0, np.int64), np.zeros(0), 0.0
     return m["place"].to_numpy()[1:], m["weight"].to_numpy()[1:], float(m["weight"].iloc[0])

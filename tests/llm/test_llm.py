@@ -500,6 +500,29 @@ def test_html_keeps_the_whole_article():
     assert f(linked).split("\n") == [long.strip(), "A line in a link", long.strip()]
 
 
+def test_html_distribution_decides_on_unmarked_pages(spark):
+    # the given pages without their article marks, menus, footers and adverts as plain blocks: only the distribution can tell
+    pages = [r["html"] for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect()]
+    bare = [re.sub(r"<(/?)(article|nav|footer)>", r"<\1div>", p).replace('<div class="ad">', "<div>") for p in pages]
+    f = html_extract.main_text
+    on, off = [sum(f(b, **how) == f(p) for p, b in zip(pages, bare, strict=True)) for how in ({}, {"share": 0})]
+    assert on >= 0.9 * len(pages) and off <= 0.1 * len(pages)
+    # window sums against a plain version
+    rng = np.random.default_rng(3)
+    for _ in range(50):
+        w, around = rng.integers(0, 5, 30).tolist(), np.cumsum(rng.random(30) < 0.2).tolist()
+        block, line = html_extract.distribution(w, around, 3)
+        spread = [x for k in range(30) for x in ([0] * 3 if k and around[k] != around[k - 1] else []) + [w[k]]]
+        assert block == [sum(spread[i : i + 3]) for i in range(len(spread))] and [w[k] if k >= 0 else 0 for k in line] == spread
+
+
+def test_html_hard_pages(spark):
+    long = "<article>" + "<p>word &amp; word</p>" * 20_000 + "</article>"
+    data = [(1, "u", None, "x"), (1, "u", "", "x"), (1, "u", "<p>same</p>", "x"), (1, "u", "<p>same</p>", "x"), (2, None, long, "y"), (3, "v", "<a href=\"open <p>text</p>" * 50, "z")]
+    got = html_extract.extracted(spark.createDataFrame(data, "page_id bigint, url string, html string, text string")).collect()
+    assert sorted((r["page_id"], r["n_chars"]) for r in got)[:5] == [(1, 0), (1, 0), (1, 4), (1, 4), (2, 20_000 * 12 - 1)] and len(got) == 6
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline as cp
 
