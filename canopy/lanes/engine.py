@@ -2,18 +2,20 @@
 
 from __future__ import annotations
 
+from concurrent.futures import Executor, ThreadPoolExecutor
+from contextlib import nullcontext
 from dataclasses import dataclass
 
 import numpy as np
 
-from canopy.costmodel import Thresholds
+from canopy.costmodel import TILE_COLUMNS, TILE_ROWS, MachineProfile, Thresholds, assign
 from canopy.costs import CostModel
+from canopy.lanes import chosen, single
 from canopy.lanes import packed as pk
-from canopy.lanes import single
 from canopy.lanes.pair import Batch
 from canopy.model import Tree
 
-LANES = ("scalar", "packed", "wave", "sweep")
+LANES = ("scalar", "packed", "wave", "sweep", "tiles")
 STRATEGIES = ("keyroot_seq", "strategy_seq", "global_wave", "graph_ordered", "level_naive", "level_adaptive", "level_adaptive_cpu")
 
 
@@ -21,10 +23,12 @@ STRATEGIES = ("keyroot_seq", "strategy_seq", "global_wave", "graph_ordered", "le
 class Options:
     strategy: str = "level_adaptive"
     lanes: tuple[str, ...] | None = None
-    thresholds: Thresholds | None = None
+    thresholds: Thresholds | MachineProfile | None = None  # fixed sizes, or a measured machine whose times decide
     budget_bytes: int | None = None
     direction: str = "right"  # right, left or auto
     stripe: int | None = None
+    cores: int = 1  # threads of level_adaptive_cpu
+    tile: tuple[int, int] = (TILE_ROWS, TILE_COLUMNS)
 
 
 def dependency_edges(x: Tree, y: Tree) -> list[tuple[int, int, int, int]]:
@@ -41,25 +45,35 @@ def dependency_edges(x: Tree, y: Tree) -> list[tuple[int, int, int, int]]:
     return edges
 
 
-def _levels(batch: Batch, tables: np.ndarray, options: Options) -> None:
-    lanes = options.lanes or ("packed", "wave", "sweep")
-    th = options.thresholds or Thresholds()
+def _levels(batch: Batch, tables: np.ndarray, options: Options, pool: Executor | None = None) -> None:
+    """Level after level; in each, every table goes to the lane that its size calls for.  With a pool, a level's work is dealt over its threads."""
+    lanes = options.lanes or LANES
+    th = options.thresholds or MachineProfile()
     budget = options.budget_bytes // 8 if options.budget_bytes else None
-    lane_of = th.lanes(tables[3], tables[4], lanes)
+    cores = options.cores if pool else 1
+    each = pool.map if pool else map
+    run = {
+        "scalar": single.scalar, "sweep": single.sweep, "wave": lambda b, t: single.wave(b, t, options.stripe), "tiles": lambda b, t: single.tiles(b, t, pool, *options.tile),
+    }
     for depth in range(int(tables[5].max(initial=-1)) + 1):
-        level = tables[5] == depth
+        level = tables[:, tables[5] == depth]
+        lane_of = th.lanes(level[3], level[4], lanes) if isinstance(th, Thresholds) else assign(th, level[3], level[4], lanes, cores)
         for lane in lanes:
-            mine = tables[:, level & (lane_of == lane)]
+            mine = level[:, lane_of == lane]
             if not mine.shape[1]:
                 continue
             batch.counters.add(lane, mine[3], mine[4])
             if lane == "packed":
                 for part in pk.chunks(mine, budget):
-                    pk.packed(batch, part)
-            else:
-                run = {"scalar": single.scalar, "sweep": single.sweep, "wave": lambda b, t: single.wave(b, t, options.stripe)}[lane]
+                    shares = [part[:, g::cores] for g in range(min(cores, part.shape[1]))]
+                    done = list(each(lambda t: pk.packed(batch, t), shares))
+                    batch.counters.steps += max(rows for rows, _ in done)
+                    batch.counters.peak_cells = max(batch.counters.peak_cells, sum(cells for _, cells in done))
+            elif lane == "tiles":  # the pool works inside a table
                 for t in mine.T:
-                    run(batch, t)
+                    run[lane](batch, t)
+            else:
+                list(each(lambda t, f=run[lane]: f(batch, t), mine.T))
         batch.counters.barriers += 1
 
 
@@ -111,21 +125,25 @@ def run(pairs: list[tuple[Tree, Tree]], cost: CostModel | None = None, options:
         raise ValueError(f"unknown strategy {options.strategy!r}; there are {STRATEGIES}")
     if any(x.n == 0 or y.n == 0 for x, y in pairs):
         raise ValueError("a tree has at least one node")
-    direction = "auto" if options.strategy == "strategy_seq" and options.direction == "right" else options.direction
-    batch = Batch([oriented(x, y, direction)[:2] for x, y in pairs], cost)
+    batch = Batch([oriented(x, y, options.direction)[:2] for x, y in pairs], cost)
     tables = batch.tables()
     if not pairs:
         return batch
-    if options.strategy in ("keyroot_seq", "strategy_seq"):
+    if options.strategy == "keyroot_seq":
         _sequential(batch, tables)
+    elif options.strategy == "strategy_seq":
+        for p in range(len(pairs)):
+            chosen.solve(batch, p)
     elif options.strategy == "graph_ordered":
         _graph(batch, tables)
     elif options.strategy == "global_wave":
         for p in range(len(pairs)):
-            pk.global_wave(batch, p)
+            pk.global_wave(batch, p, tables)
     elif options.strategy == "level_naive":
         _levels(batch, tables, Options(lanes=("scalar",), budget_bytes=options.budget_bytes))
     else:
-        _levels(batch, tables, options)
+        threads = options.cores if options.strategy == "level_adaptive_cpu" else 1
+        with ThreadPoolExecutor(threads) if threads > 1 else nullcontext() as pool:
+            _levels(batch, tables, options, pool)
     batch.counters.case1 = int((batch.nx * batch.ny).sum())
     return batch

@@ -31,8 +31,8 @@ def chunks(tables: np.ndarray, budget_cells: int | None) -> Iterator[np.ndarray]
     yield tables[:, start:]
 
 
-def packed(batch: Batch, tables: np.ndarray) -> None:
-    """Fill all ``tables`` (of one level; most rows first) and write their spine cells to the distance matrices."""
+def packed(batch: Batch, tables: np.ndarray) -> tuple[int, int]:
+    """Fill all ``tables`` (of one level; most rows first) and write their spine cells to the distance matrices.  Returns (steps, cells resident)."""
     pair, k, l, r, c = tables[:5]  # noqa: E741
     count = len(r)
     x0, y0, d0, m = batch.x0[pair], batch.y0[pair], batch.d0[pair], batch.ny[pair]
@@ -82,13 +82,11 @@ def packed(batch: Batch, tables: np.ndarray) -> None:
         T[start[t] : start[t] + w] = best
         if len(at):
             D[d_at[at]] = best[at]
-    batch.counters.steps += rows
-    batch.counters.peak_cells = max(batch.counters.peak_cells, len(T))
+    return rows, len(T)
 
 
-def global_wave(batch: Batch, p: int) -> None:
-    """All tables of pair p advance together, one wave of remaining rows plus columns at a time; all stay in memory."""
-    every = batch.tables()
+def global_wave(batch: Batch, p: int, every: np.ndarray) -> None:
+    """All tables of pair p (of ``every``) advance together, one wave of remaining rows plus columns at a time; all stay in memory."""
     pair, k, l, r, c, _ = every[:, every[0] == p]  # noqa: E741
     x0, y0, m, d0 = int(batch.x0[p]), int(batch.y0[p]), int(batch.ny[p]), int(batch.d0[p])
     width = c + 1

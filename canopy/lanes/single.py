@@ -1,7 +1,9 @@
-"""Lanes that take one table at a time: cell by cell (scalar), row by row (sweep), diagonal by diagonal (wave)."""
+"""Lanes that take one table at a time: cell by cell (scalar), row by row (sweep), diagonal by diagonal (wave), tile by tile (tiles)."""
 
 from __future__ import annotations
 
+from concurrent.futures import Executor
+
 import numpy as np
 
 from canopy.lanes.pair import Batch
@@ -101,3 +103,48 @@ def wave(batch: Batch, table: np.ndarray, stripe: int | None = None) -> np.ndarr
             batch.counters.steps += 1
     batch.counters.peak_cells = max(batch.counters.peak_cells, T.size)
     return T
+
+
+def tiles(batch: Batch, table: np.ndarray, pool: Executor | None = None, high: int = 256, wide: int = 4096) -> np.ndarray:
+    """A huge table in tiles.  Tiles on one diagonal depend only on earlier diagonals, so the workers of ``pool`` share them; a barrier follows each diagonal.
+
+    Inside a tile rows are swept, each running minimum going on from the last column of the tile to the left.
+    """
+    p, k, l, r, c = (int(v) for v in table[:5])  # noqa: E741
+    x0, y0, n, m = int(batch.x0[p]), int(batch.y0[p]), int(batch.nx[p]), int(batch.ny[p])
+    D = batch.D[batch.d0[p] : batch.d0[p] + n * m].reshape(n, m)
+    b = np.arange(c + 1)
+    cols = l + c - b[1:]
+    sy = batch.sy[y0 + cols]
+    P = np.concatenate(([0], np.cumsum(batch.ins[y0 + cols])))
+    spine = sy == b[1:]
+    jump = b[1:] - sy
+    T = np.empty((r + 1, c + 1), np.int64)
+    T[0] = P
+    T[1:, 0] = np.cumsum(batch.dele[x0 + k + r - np.arange(1, r + 1)])
+
+    def fill(tile: tuple[int, int]) -> None:
+        top, left = tile[0] * high + 1, tile[1] * wide + 1
+        right = min(c, left + wide - 1)
+        own = slice(left - 1, right)  # columns of the tile in arrays without a border
+        on = np.flatnonzero(spine[own]) + left - 1
+        for a in range(top, min(r, top + high - 1) + 1):
+            i = k + r - a
+            size = int(batch.sx[x0 + i])
+            other = T[a - size, jump[own]] + D[i, cols[own]]
+            if size == a and len(on):
+                other[on - left + 1] = T[a - 1, on] + batch.rename(np.full(len(on), x0 + i), y0 + cols[on])
+            best = np.minimum(T[a - 1, left : right + 1] + batch.dele[x0 + i], other)
+            low = np.concatenate(([T[a, left - 1] - P[left - 1]], best - P[left : right + 1]))
+            T[a, left : right + 1] = np.minimum.accumulate(low)[1:] + P[left : right + 1]
+            if size == a:
+                D[i, cols[on]] = T[a, on + 1]
+
+    rows, columns = -(-r // high), -(-c // wide)
+    for w in range(rows + columns - 1):
+        front = [(q, w - q) for q in range(max(0, w - columns + 1), min(rows, w + 1))]
+        list(pool.map(fill, front)) if pool is not None and len(front) > 1 else [fill(t) for t in front]
+        batch.counters.barriers += 1
+    batch.counters.steps += r
+    batch.counters.peak_cells = max(batch.counters.peak_cells, T.size)
+    return T

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from canopy.costmodel import Thresholds
+from canopy.costmodel import MachineProfile, Thresholds
 from canopy.costs import CostModel, UnitCost
 from canopy.functions.structure import trees_of
 from canopy.lanes.engine import Options, oriented, run
@@ -45,9 +45,10 @@ def _kernel(cost: CostModel, options: Options, batch_cells: int, tau: float | No
                 dist = [d.distance(k) for d in done for k in range(len(d.pairs))]
                 if tau is not None:
                     dist = [d if d <= tau else None for d in dist]
-                worked = [oriented(x, y, "auto" if options.strategy == "strategy_seq" else options.direction)[:2] for x, y in pairs]
+                worked = [oriented(x, y, options.direction)[:2] for x, y in pairs]
+                cells = [d.counters.cells for d in done] if options.strategy == "strategy_seq" else [x.work * y.work for x, y in worked]
                 cols = [b.column(c) for c in ("pair_id", "left_id", "right_id")]
-                cols += [pa.array(dist, pa.float64()), pa.array([x.work * y.work for x, y in worked], pa.int64())]
+                cols += [pa.array(dist, pa.float64()), pa.array(cells, pa.int64())]
                 cols += [pa.array([int(x.heights.max() + y.heights.max() + 1) for x, y in worked], pa.int32()), pa.array([options.strategy] * len(pairs))]
                 names = ["pair_id", "left_id", "right_id", "distance", "cells", "levels", "strategy"]
                 if counters:
@@ -67,7 +68,7 @@ def tree_distance(
     cost: CostModel | None = None,
     strategy: str = "level_adaptive",
     lanes: tuple[str, ...] | None = None,
-    thresholds: Thresholds | None = None,
+    thresholds: Thresholds | MachineProfile | None = None,
     memory_budget_bytes: int | None = None,
     direction: str = "right",
     tau: float | None = None,
@@ -77,13 +78,15 @@ def tree_distance(
     counters: bool = False,
     attach_how: str = "auto",
     batch_cells: int = BATCH_CELLS,
+    cores: int = 1,
 ) -> DataFrame:
     """DISTANCES of ``pairs``.
 
     strategy: keyroot_seq, strategy_seq, global_wave, graph_ordered, level_naive, level_adaptive(_cpu), or expr for tiny star and path trees by built-in functions.
     direction: right, left or auto (the cheaper decomposition of each pair).  tau: distances above it become null, and pairs whose lower
     bound exceeds it are never computed.  normalise: metric 2d/(n+m+d) or similarity 1-d/(n+m), as column ``normalised``.
-    counters: work counters per pair (pairs then run one at a time).
+    counters: work counters per pair (pairs then run one at a time).  thresholds: fixed sizes, or a measured machine (``costmodel.calibrate``) whose predicted times
+    choose each table's lane.  cores: threads of a task in level_adaptive_cpu; set ``spark.task.cpus`` alike.
     """
     cost = cost or UnitCost()
     columns = ["n", "sizes", "label_keys", "sum_sub", "sum_sub_left"]
@@ -100,7 +103,7 @@ def tree_distance(
         a = a.where(low <= tau)
     session = trees.sparkSession
     a = spread(a, partitions or int(session.conf.get("spark.sql.shuffle.partitions")))
-    options = Options(strategy, lanes, thresholds, memory_budget_bytes, direction, stripe)
+    options = Options(strategy, lanes, thresholds, memory_budget_bytes, direction, stripe, cores)
     schema = DISTANCES + (COUNTERS if counters else "")
     use = a.select("pair_id", "left_id", "right_id", "cost", "l_sizes", "l_label_keys", "r_sizes", "r_label_keys")
     out = use.mapInArrow(_kernel(cost, options, batch_cells, tau, counters), schema)

@@ -1,9 +1,11 @@
 import numpy as np
 import pytest
 
+from canopy.costmodel import MachineProfile, Thresholds, assign, calibrate
 from canopy.costs import MatrixCost, NodeCost, WeightedCost
 from canopy.functions.structure import pairwise_heights
-from canopy.lanes.engine import STRATEGIES, Options, dependency_edges, run
+from canopy.lanes.chosen import plan
+from canopy.lanes.engine import LANES, STRATEGIES, Options, dependency_edges, run
 from canopy.model import from_depths
 from canopy.operators.bounds import lower_of, string_distance, upper_of
 from canopy.operators.script import script
@@ -12,7 +14,9 @@ from tests.oracles import forest_recursion, random_tree
 LEFT, RIGHT = from_depths([0, 1, 2, 2]), from_depths([0, 1, 2, 1])
 ALL = [Options(strategy=s) for s in STRATEGIES] + [
     Options(lanes=("packed",)), Options(lanes=("wave",)), Options(lanes=("sweep",)), Options(lanes=("scalar",)), Options(lanes=("wave",), stripe=2),
-    Options(direction="left"), Options(direction="auto"), Options(budget_bytes=400),
+    Options(direction="left"), Options(direction="auto"), Options(budget_bytes=400), Options(lanes=("tiles",), tile=(2, 3)), Options("level_adaptive_cpu", cores=3),
+    Options("level_adaptive_cpu", lanes=("packed", "tiles"), cores=2, tile=(1, 2), thresholds=Thresholds(tiles=2)), Options(thresholds=Thresholds(sweep=3)),
+    Options(thresholds=MachineProfile(scalar_table=0, scalar_cell=1, packed_cell=1, packed_step=3, sweep_table=0, sweep_step=2, sweep_cell=0.5)),
 ]
 
 
@@ -125,6 +129,55 @@ def test_degenerate():
     assert string_distance(a, b) == 3
 
 
+def test_chosen_paths():
+    rng = np.random.default_rng(12)
+    fewer = 0
+    for _ in range(15):
+        x, y = random_tree(rng, int(rng.integers(2, 40)), 3), random_tree(rng, int(rng.integers(2, 40)), 3)
+        a, b = run([(x, y)], None, Options("keyroot_seq")), run([(x, y)], None, Options("strategy_seq"))
+        assert (a.matrix(0) == b.matrix(0)).all()
+        way, cells = plan(x, y)
+        assert cells == b.counters.cells <= min(x.work * y.work, x.mirrored().work * y.mirrored().work)
+        assert plan(x, y, (0, 2))[1] <= x.work * y.work
+        fewer += cells < a.counters.cells
+    assert fewer > 7
+    # nodes with two children each, the inner one last here and first there: one path for the whole pair is dear, one for each subtree is not
+    comb = from_depths([0, *[d for k in range(1, 40) for d in (k, k)]])
+    other = comb.mirrored()
+    done = run([(comb, other)], None, Options("strategy_seq"))
+    assert done.counters.cells < 0.7 * min(comb.work * other.work, other.work * comb.work) and done.distance(0) == run([(comb, other)]).distance(0)
+
+
+def test_lane_choice():
+    m = MachineProfile()
+    one = np.array([1000])
+    assert assign(m, one, one, LANES).tolist() == ["sweep"]  # a level of one large table
+    assert assign(m, np.array([3]), np.array([3]), LANES).tolist() == ["scalar"]
+    many = np.full(500, 30)
+    assert set(assign(m, many, many, LANES)) == {"packed"}
+    mixed = assign(m, np.append(many, [900, 3000]), np.append(many, [900, 3000]), LANES)
+    assert set(mixed[:500]) == {"packed"} and set(mixed[500:]) == {"sweep"}
+    assert assign(m, np.array([40_000]), np.array([40_000]), LANES, cores=8).tolist() == ["tiles"]
+    # the cheapest cut by rows, against all cuts
+    rng = np.random.default_rng(2)
+    for _ in range(40):
+        r, c = rng.integers(1, 300, 12), rng.integers(1, 300, 12)
+        lanes = assign(m, r, c, ("packed", "sweep"))
+        alone = m.alone("sweep", r.astype(float), c.astype(float))
+        total = lambda out: alone[out].sum() + (r[~out].max(initial=0) * m.packed_step + (r * c)[~out].sum() * m.packed_cell)  # noqa: E731, B023
+        cuts = [(r > q) | (alone < r * c * m.packed_cell) for q in [*r.tolist(), 0, 999]]
+        assert total(lanes != "packed") <= min(total(q) for q in cuts) + 1e-12
+
+
+def test_calibrate_on_this_machine(tmp_path):
+    m = calibrate(samples=1, sizes=(16, 64, 256))
+    m.save(str(tmp_path / "machine.json"))
+    assert MachineProfile.load(str(tmp_path / "machine.json")) == m and min(m.scalar_cell, m.packed_cell, m.sweep_step) > 0
+    rng = np.random.default_rng(4)
+    x, y = random_tree(rng, 80), random_tree(rng, 70)
+    assert run([(x, y)], None, Options(thresholds=m)).distance(0) == run([(x, y)]).distance(0)
+
+
 def test_counters():
     rng = np.random.default_rng(9)
     x, y = random_tree(rng, 60), random_tree(rng, 60)
