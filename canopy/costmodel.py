@@ -113,7 +113,7 @@ def assign(machine: MachineProfile, r: np.ndarray, c: np.ndarray, allowed: tuple
     A table that is faster alone than as cells of a pack leaves it.  Of the rest, those with the most rows set the number of packed steps: taking the
     tallest ones out costs their time alone and saves the steps that only they need, so the cheapest cut of the tables by rows is taken.
     """
-    single = [x for x in allowed if x != "packed" and (x != "tiles" or cores > 1 or allowed == ("tiles",))]
+    single = [x for x in allowed if x not in ("packed", "leaves") and (x != "tiles" or cores > 1 or allowed == ("tiles",))]
     if not single:
         return np.full(len(r), "packed", dtype=object)
     times = np.array([machine.alone(x, r.astype(float), c.astype(float), cores) for x in single])

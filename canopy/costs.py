@@ -112,6 +112,15 @@ class MatrixCost(CostModel):
         return np.where(same, 0, given)
 
 
+def by_label(spark, costs: dict[tuple[str | None, str | None], float], default: float = 1.0, quantum: int = 1_000_000) -> MatrixCost:
+    """A cost matrix from label texts; Spark hashes them as it hashes the labels of trees."""
+    from pyspark.sql import functions as F
+
+    names = sorted({x for pair in costs for x in pair if x is not None})
+    keys = dict(zip(names, spark.range(1).select(*[F.xxhash64(F.lit(x)).alias(f"k{i}") for i, x in enumerate(names)]).first(), strict=True)) if names else {}
+    return MatrixCost({(keys.get(a), keys.get(b)): c for (a, b), c in costs.items()}, default, quantum)
+
+
 @dataclass
 class NodeCost(CostModel):
     """Costs by node position: functions of (tree, node numbers) and of (left tree, i, right tree, j)."""

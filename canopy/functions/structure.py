@@ -167,13 +167,18 @@ def heights(trees: DataFrame, method: str = "stack") -> DataFrame:
 
 # The same by plain DataFrame operations on a node table, for node tables that never were arrays.
 def with_reach(nodes: DataFrame) -> DataFrame:
-    """size and rl of (tree_id, node, parent, depth) rows: a subtree ends before the next node that is no deeper."""
-    a, b = nodes.alias("a"), nodes.select("tree_id", F.col("node").alias("o_node"), F.col("depth").alias("o_depth")).alias("b")
-    after = a.join(b, (F.col("a.tree_id") == F.col("b.tree_id")) & (F.col("o_node") > F.col("node")) & (F.col("o_depth") <= F.col("depth")), "left")
-    end = after.groupBy(F.col("a.tree_id").alias("tree_id"), "node").agg(F.min("o_node").alias("next"))
-    total = nodes.groupBy("tree_id").agg(F.count(F.lit(1)).alias("n"))
-    out = nodes.join(end, ["tree_id", "node"]).join(total, "tree_id")
-    return out.withColumn("size", (F.coalesce("next", "n") - F.col("node")).cast("int")).withColumn("rl", F.col("node") + F.col("size") - 1).drop("next", "n")
+    """size and rl of (tree_id, node, parent, depth) rows: a subtree ends before the next node that is no deeper.  Linear: one stack pass per tree."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            sizes = [from_depths(d).sizes.astype(np.int32) for d in b.column("depths").to_pylist()]
+            yield pa.RecordBatch.from_arrays([b.column("tree_id"), b.column("numbers"), pa.array(sizes, pa.list_(pa.int32()))], ["tree_id", "numbers", "sizes"])
+
+    g = nodes.groupBy("tree_id").agg(F.array_sort(F.collect_list(F.struct("node", "depth"))).alias("x"))
+    g = g.select(F.col("tree_id").cast("long").alias("tree_id"), F.col("x.node").alias("numbers"), F.transform("x", lambda e: e["depth"].cast("int")).alias("depths"))
+    g = g.select("tree_id", F.transform("numbers", lambda v: v.cast("int")).alias("numbers"), "depths").mapInArrow(run, "tree_id bigint, numbers array<int>, sizes array<int>")
+    each = g.select("tree_id", F.explode(F.arrays_zip("numbers", "sizes")).alias("z")).select("tree_id", F.col("z.numbers").alias("node"), F.col("z.sizes").alias("size"))
+    return nodes.join(each, ["tree_id", "node"]).withColumn("rl", F.col("node") + F.col("size") - 1)
 
 
 def with_keyroots(nodes: DataFrame) -> DataFrame:

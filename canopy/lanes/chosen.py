@@ -80,13 +80,14 @@ class _Side:
     def __init__(self, x: Tree, y: Tree, cost: CostModel | None, mirrored: bool):
         self.order = (x.mirror_order, y.mirror_order) if mirrored else (np.arange(x.n), np.arange(y.n))
         self.x, self.y = (x.mirrored(), y.mirrored()) if mirrored else (x, y)
-        self.place = tuple(np.argsort(o) for o in self.order)
-        self.batch = Batch([(self.x, self.y)], cost)
+        self.place = tuple(np.argsort(o).tolist() for o in self.order)
+        self.run = single.Sequential(Batch([(self.x, self.y)], cost), 0)
 
-    def keyroots(self, t: Tree, at: int) -> np.ndarray:
+    def keyroots(self, t: Tree, at: int) -> list[int]:
         """Keyroots of the subtree at ``at``, innermost first."""
         kr = t.keyroots
-        return np.append(kr[(kr > at) & (kr < at + int(t.sizes[at]))][::-1], at)
+        inside = kr[np.searchsorted(kr, at, side="right") : np.searchsorted(kr, at + int(t.sizes[at]))]
+        return [*inside[::-1].tolist(), at]
 
 
 def solve(batch: Batch, p: int) -> None:
@@ -108,6 +109,7 @@ def solve(batch: Batch, p: int) -> None:
             at = on
         return nodes, hanging
 
+    tables = 0
     stack: list[tuple[int, int, bool]] = [(0, 0, False)]
     while stack:
         v, w, ready = stack.pop()
@@ -118,20 +120,24 @@ def solve(batch: Batch, p: int) -> None:
             stack += [(u, w, False) if k < 2 else (v, u, False) for u in hanging]
             continue
         side = sides[k % 2]
-        vv, ww = int(side.place[0][v]), int(side.place[1][w])
-        pairs = [(vv, int(l)) for l in side.keyroots(side.y, ww)] if k < 2 else [(int(q), ww) for q in side.keyroots(side.x, vv)]  # noqa: E741
-        for i, j in pairs:
-            r, c = int(side.x.sizes[i]), int(side.y.sizes[j])
-            single.scalar(side.batch, np.array([0, i, j, r, c, 0]))
-            batch.counters.add("scalar", np.array([r]), np.array([c]))
-        if sides[1] is not None:
-            rows = np.array(nodes) if k < 2 else np.arange(v, v + int(x.sizes[v]))
-            cols = np.arange(w, w + int(y.sizes[w])) if k < 2 else np.array(nodes)
+        vv, ww = side.place[0][v], side.place[1][w]
+        for i, j in [(vv, l) for l in side.keyroots(side.y, ww)] if k < 2 else [(q, ww) for q in side.keyroots(side.x, vv)]:  # noqa: E741
+            side.run.table(i, j)
+            tables += 1
+        if sides[1] is not None:  # the other orientation sees what this one found
             other = sides[1 - k % 2]
-            found = side.batch.matrix(0)[np.ix_(side.place[0][rows], side.place[1][cols])]
-            other.batch.matrix(0)[np.ix_(other.place[0][rows], other.place[1][cols])] = found
-    batch.matrix(p)[:] = sides[0].batch.matrix(0)
+            rows = nodes if k < 2 else range(v, v + int(x.sizes[v]))
+            cols = range(w, w + int(y.sizes[w])) if k < 2 else nodes
+            here, there = [side.place[1][j] for j in cols], [other.place[1][j] for j in cols]
+            for i in rows:
+                found, out = side.run.D[side.place[0][i]], other.run.D[other.place[0][i]]
+                for a, b in zip(here, there, strict=True):
+                    out[b] = found[a]
+    batch.matrix(p)[:] = sides[0].run.D
+    counters = batch.counters
     for s in sides:
         if s is not None:
-            batch.counters.steps += s.batch.counters.steps
-            batch.counters.peak_cells = max(batch.counters.peak_cells, s.batch.counters.peak_cells)
+            counters.steps += s.run.cells
+            counters.cells += s.run.cells
+            counters.peak_cells = max(counters.peak_cells, s.run.most)
+    counters.tables += tables

@@ -12,10 +12,11 @@ from canopy.costmodel import TILE_COLUMNS, TILE_ROWS, MachineProfile, Thresholds
 from canopy.costs import CostModel
 from canopy.lanes import chosen, single
 from canopy.lanes import packed as pk
+from canopy.lanes.leaves import leaves
 from canopy.lanes.pair import Batch
 from canopy.model import Tree
 
-LANES = ("scalar", "packed", "wave", "sweep", "tiles")
+LANES = ("leaves", "scalar", "packed", "wave", "sweep", "tiles")
 STRATEGIES = ("keyroot_seq", "strategy_seq", "global_wave", "graph_ordered", "level_naive", "level_adaptive", "level_adaptive_cpu")
 
 
@@ -55,7 +56,14 @@ def _levels(batch: Batch, tables: np.ndarray, options: Options, pool: Executor |
     run = {
         "scalar": single.scalar, "sweep": single.sweep, "wave": lambda b, t: single.wave(b, t, options.stripe), "tiles": lambda b, t: single.tiles(b, t, pool, *options.tile),
     }
-    for depth in range(int(tables[5].max(initial=-1)) + 1):
+    last = int(tables[5].max(initial=-1))
+    if "leaves" in lanes and lanes != ("leaves",):
+        # tables of one row or column depend on nothing and need no tables
+        small = (tables[3] == 1) | (tables[4] == 1)
+        leaves(batch)
+        batch.counters.add("leaves", tables[3, small], tables[4, small])
+        tables, lanes = tables[:, ~small], tuple(x for x in lanes if x != "leaves")
+    for depth in range(last + 1):
         level = tables[:, tables[5] == depth]
         lane_of = th.lanes(level[3], level[4], lanes) if isinstance(th, Thresholds) else assign(th, level[3], level[4], lanes, cores)
         for lane in lanes:
@@ -79,9 +87,8 @@ def _levels(batch: Batch, tables: np.ndarray, options: Options, pool: Executor |
 
 def _sequential(batch: Batch, tables: np.ndarray) -> None:
     """Pairs one after the other; in a pair keyroots from the last to the first, as an inner subtree comes after its root in preorder."""
-    order = np.lexsort((-tables[2], -tables[1], tables[0]))
-    for t in tables[:, order].T:
-        single.scalar(batch, t)
+    for p in range(len(batch.pairs)):
+        single.program(batch, p)
     batch.counters.add("scalar", tables[3], tables[4])
 
 

@@ -87,7 +87,9 @@ def packed(batch: Batch, tables: np.ndarray) -> tuple[int, int]:
 
 def global_wave(batch: Batch, p: int, every: np.ndarray) -> None:
     """All tables of pair p (of ``every``) advance together, one wave of remaining rows plus columns at a time; all stay in memory."""
-    pair, k, l, r, c, _ = every[:, every[0] == p]  # noqa: E741
+    mine = every[:, every[0] == p]
+    mine = mine[:, np.argsort(-(mine[3] + mine[4]), kind="stable")]  # tables still going are always a prefix
+    _, k, l, r, c, _ = mine  # noqa: E741
     x0, y0, m, d0 = int(batch.x0[p]), int(batch.y0[p]), int(batch.ny[p]), int(batch.d0[p])
     width = c + 1
     start = np.concatenate(([0], np.cumsum((r + 1) * width)))
@@ -97,10 +99,12 @@ def global_wave(batch: Batch, p: int, every: np.ndarray) -> None:
         at[0] = np.concatenate(([0], np.cumsum(batch.ins[y0 + l[q] : y0 + l[q] + c[q]][::-1])))
         at[:, 0] = np.concatenate(([0], np.cumsum(batch.dele[x0 + k[q] : x0 + k[q] + r[q]][::-1])))
     frontier = 0
-    for w in range(2, int((r + c).max(initial=0)) + 1):
-        low, high = np.maximum(1, w - c), np.minimum(r, w - 1)
+    going = np.searchsorted(-(r + c), -np.arange(int((r + c).max(initial=0)) + 1), side="right")
+    for w in range(2, len(going)):
+        rw, cw = r[: going[w]], c[: going[w]]
+        low, high = np.maximum(1, w - cw), np.minimum(rw, w - 1)
         n = np.maximum(0, high - low + 1)
-        q = np.repeat(np.arange(len(r)), n)
+        q = np.repeat(np.arange(len(rw)), n)
         if not len(q):
             continue
         frontier = max(frontier, len(q))

@@ -44,6 +44,65 @@ def scalar(batch: Batch, table: np.ndarray) -> np.ndarray:
     return np.array(T)
 
 
+class Sequential:
+    """The plain sequential program for one pair: loops over lists, with distances and the columns of each right keyroot kept between tables."""
+
+    def __init__(self, batch: Batch, p: int):
+        x, y = batch.pairs[p]
+        x0, y0 = int(batch.x0[p]), int(batch.y0[p])
+        self.size_x, self.size_y = x.sizes.tolist(), y.sizes.tolist()
+        self.dele, self.ins = batch.dele[x0 : x0 + x.n].tolist(), batch.ins[y0 : y0 + y.n].tolist()
+        self.ren = batch.rename(np.repeat(np.arange(x0, x0 + x.n), y.n), np.tile(np.arange(y0, y0 + y.n), x.n)).reshape(x.n, y.n).tolist()
+        self.D = [[0] * y.n for _ in range(x.n)]
+        self._columns: dict[int, tuple[list[int], list[tuple[int, int, int, int]]]] = {}
+        self.cells = self.most = 0
+
+    def table(self, k: int, l: int) -> None:  # noqa: E741
+        """Fill the table of subtrees k and l and write its spine cells."""
+        if l not in self._columns:
+            nodes, border = range(l + self.size_y[l] - 1, l - 1, -1), [0]
+            for j in nodes:
+                border.append(border[-1] + self.ins[j])
+            self._columns[l] = border, [(b, j, self.size_y[j], self.ins[j]) for b, j in enumerate(nodes, 1)]
+        border, nodes = self._columns[l]
+        r, size_x = self.size_x[k], self.size_x
+        T = [border]
+        for a in range(1, r + 1):
+            i = k + r - a
+            cost, up, jump, known, whole, names = self.dele[i], T[a - 1], T[a - size_x[i]], self.D[i], size_x[i] == a, self.ren[i]
+            left = up[0] + cost
+            row = [left]
+            for b, j, s, add in nodes:
+                best = up[b] + cost
+                left += add
+                if left < best:
+                    best = left
+                if whole and s == b:
+                    other = up[b - 1] + names[j]
+                    known[j] = best = other if other < best else best
+                else:
+                    other = jump[b - s] + known[j]
+                    if other < best:
+                        best = other
+                row.append(best)
+                left = best
+            T.append(row)
+        self.cells += r * len(nodes)
+        self.most = max(self.most, (r + 1) * (len(nodes) + 1))
+
+
+def program(batch: Batch, p: int) -> None:
+    """All tables of pair p, keyroots from the last to the first."""
+    x, y = batch.pairs[p]
+    s = Sequential(batch, p)
+    for k in x.keyroots[::-1].tolist():
+        for l in y.keyroots[::-1].tolist():  # noqa: E741
+            s.table(k, l)
+    batch.matrix(p)[:] = s.D
+    batch.counters.steps += s.cells
+    batch.counters.peak_cells = max(batch.counters.peak_cells, s.most)
+
+
 def sweep(batch: Batch, table: np.ndarray) -> np.ndarray:
     """One vectorised scan per row: all terms but the left neighbour come from finished rows, and that one is a running minimum."""
     p, k, l, r, c = (int(v) for v in table[:5])  # noqa: E741

@@ -1,7 +1,11 @@
-"""Joins by tree distance.  Candidates come from size bands, bounds thin them from cheap to dear, only the rest is computed."""
+"""Joins by tree distance.  Candidates come from label prefixes or size bands, bounds thin them from cheap to dear, only the rest is computed."""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -23,6 +27,38 @@ def size_band(left: DataFrame, right: DataFrame, tau: float) -> DataFrame:
     return p.select(F.xxhash64("left_id", "right_id").alias("pair_id"), "left_id", "right_id")
 
 
+def _prefix_elements(trees: DataFrame, most: int) -> DataFrame:
+    """(tree_id, n, element): the first ``most`` + 1 numbered labels of each tree in hash order; trees of at most ``most`` nodes also have element 0."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out = []
+            for keys in b.column("label_keys"):
+                k = np.sort(keys.values.to_numpy().view(np.uint64))
+                first = np.concatenate(([0], np.flatnonzero(k[1:] != k[:-1]) + 1))
+                nth = np.arange(len(k)) - np.repeat(first, np.diff(np.append(first, len(k))))
+                e = (k ^ (nth.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))) * np.uint64(0xBF58476D1CE4E5B9)
+                e = np.sort(e ^ (e >> np.uint64(31)))[: most + 1].view(np.int64)
+                out.append(np.append(e, 0) if len(k) <= most else e)
+            yield pa.RecordBatch.from_arrays([b.column("tree_id"), b.column("n"), pa.array(out, pa.list_(pa.int64()))], ["tree_id", "n", "elements"])
+
+    e = trees.select("tree_id", "n", "label_keys").mapInArrow(run, "tree_id bigint, n int, elements array<bigint>")
+    return e.select("tree_id", "n", F.explode(F.array_distinct("elements")).alias("element"))
+
+
+def label_prefix(left: DataFrame, right: DataFrame, operations: float) -> DataFrame:
+    """Pairs that can be within so many operations by their labels: numbered labels in one order for all trees, a prefix of each must meet.
+
+    Each operation takes at most one label out of what two trees have in common, so trees within r operations share all but r of the larger one's labels, hence one of
+    their first r + 1 - unless the larger has no more than r nodes, and such trees meet at an element of their own.
+    """
+    r = int(operations)
+    a = _prefix_elements(left, r).select(F.col("tree_id").alias("left_id"), F.col("n").alias("ln"), "element")
+    b = _prefix_elements(right, r).select(F.col("tree_id").alias("right_id"), F.col("n").alias("rn"), "element")
+    p = a.join(b, "element").where(F.abs(F.col("ln") - F.col("rn")) <= operations).select("left_id", "right_id").distinct()
+    return p.select(F.xxhash64("left_id", "right_id").alias("pair_id"), "left_id", "right_id")
+
+
 def _one_of_each(trees: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(one tree per shape and labels, tree_id → that tree's id)."""
     w = Window.partitionBy("fingerprint", "sizes", "label_keys")
@@ -33,14 +69,17 @@ def _one_of_each(trees: DataFrame) -> tuple[DataFrame, DataFrame]:
 def within(left: DataFrame, right: DataFrame, tau: float, cost: CostModel | None = None, kinds: tuple[str, ...] = ("size", "labels", "sequence"), fold: bool = True, bands: bool = True) -> DataFrame:
     """left_id, right_id, distance of all pairs at distance at most tau.
 
-    Equal trees fold first, so copies meet once.  Bounds apply only where the cost model has a least operation.
+    Equal trees fold first, so copies meet once.  Candidates share labels where every operation has a least cost, else they are close in size where insertions and
+    deletions have one.  Bounds apply only where the cost model has a least operation.
     """
     cost = cost or UnitCost()
     scale = min(cost.least_indel, cost.least_rename) if cost.least_rename else cost.least_indel
     lt, lg = _one_of_each(left) if fold else (left, None)
     rt, rg = _one_of_each(right) if fold else (right, None)
     reach = tau / cost.least_indel if cost.least_indel else None
-    if bands and reach is not None:
+    if bands and reach is not None and cost.least_rename:
+        p = label_prefix(lt, rt, tau / min(cost.least_indel, cost.least_rename))
+    elif bands and reach is not None:
         p = size_band(lt, rt, reach)
     else:
         p = theta(lt.select(F.col("tree_id").alias("left_id")), rt.select(F.col("tree_id").alias("right_id")), F.lit(True)).withColumn("pair_id", F.xxhash64("left_id", "right_id"))

@@ -6,7 +6,7 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from canopy.functions.structure import complete
@@ -136,6 +136,22 @@ def shared_subtrees(nodes_fp: DataFrame, other_fp: DataFrame, kind: str = "inter
     return out.distinct() if kind == "union" else out
 
 
+def stratified_sample(trees: DataFrame, stratum: Column, per: int, key: Column | None = None) -> DataFrame:
+    """``per`` trees of each stratum, those with the least digest of their id: the same on every run.  The limit on ranks works before the shuffle."""
+    w = Window.partitionBy("stratum").orderBy(F.md5(F.col("tree_id").cast("string")) if key is None else key, "tree_id")
+    return trees.withColumn("stratum", stratum).withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= per)
+
+
+def with_labels(trees: DataFrame, labels: DataFrame, key: str, how: str = "left") -> DataFrame:
+    """Trees with the columns of a table keyed by tree; ``full`` keeps rows of both sides that have no partner."""
+    return trees.join(labels.withColumnRenamed(key, "tree_id"), "tree_id", how)
+
+
+def to_json(trees: DataFrame, *columns: str) -> DataFrame:
+    """tree_id and one JSON text of the named columns."""
+    return trees.select("tree_id", F.to_json(F.struct(*columns)).alias("json"))
+
+
 def distance_matrix(distances: DataFrame) -> DataFrame:
     """A row per left tree, a column per right tree; for small sets."""
     return distances.groupBy("left_id").pivot("right_id").agg(F.first("distance"))

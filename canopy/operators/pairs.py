@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from canopy.model import require
+from canopy.session import cut
 
 #: Trees that fill at most this many bytes may be broadcast.
 BROADCAST_BYTES = 64 << 20
@@ -29,6 +30,15 @@ def attach(pairs: DataFrame, trees: DataFrame, columns: list[str], how: str = "a
     return pairs.join(side("l", "left_id"), "left_id").join(side("r", "right_id"), "right_id")
 
 
+def bytes_of(trees: DataFrame, columns: list[str]) -> int:
+    """Bytes that the named columns of all trees fill, counted: what a broadcast is checked against."""
+    kinds = {f.name: f.dataType.typeName() for f in trees.schema.fields}
+    each = F.lit(8)
+    for c in columns:
+        each = each + (16 + 12 * F.coalesce(F.size(c), F.lit(0)) if kinds[c] == "array" else F.lit(8))
+    return int(trees.agg(F.sum(each)).first()[0] or 0)
+
+
 def within_groups(trees: DataFrame, by: str) -> DataFrame:
     """All pairs within the groups of a column; meant for groups of a size that the caller knows."""
     a = trees.select(F.col(by).alias("g"), F.col("tree_id").alias("left_id"))
@@ -37,23 +47,39 @@ def within_groups(trees: DataFrame, by: str) -> DataFrame:
 
 
 def consecutive(trees: DataFrame, partitions: str | None = None) -> DataFrame:
-    """Each tree with the next one by id; with ``partitions``, inside each value of that column."""
-    w = Window.partitionBy(partitions or F.lit(0)).orderBy("tree_id")
-    p = trees.select(F.col("tree_id").alias("left_id"), F.lead("tree_id").over(w).alias("right_id")).where("right_id is not null")
-    return p.select(F.col("left_id").alias("pair_id"), "left_id", "right_id")
+    """Each tree with the next one by id; with ``partitions``, inside each value of that column.
+
+    Ids are dealt over tasks by range, each task pairs its own, and the last id of a range meets the first of the next: no task sees all ids.
+    """
+    if partitions:
+        w = Window.partitionBy(partitions).orderBy("tree_id")
+        p = trees.select(F.col("tree_id").alias("left_id"), F.lead("tree_id").over(w).alias("right_id"))
+    else:
+        # written once, so that every reader sees the same ranges
+        ids = cut(trees.select("tree_id").repartitionByRange("tree_id").select("tree_id", F.spark_partition_id().alias("part")))
+        inner = Window.partitionBy("part").orderBy("tree_id")
+        # one row per range: the first id of the next range that has any
+        ends = ids.groupBy("part").agg(F.min("tree_id").alias("first"))
+        ends = ends.select("part", F.lead("first").over(Window.orderBy("part")).alias("after"))
+        p = ids.select("part", F.col("tree_id").alias("left_id"), F.lead("tree_id").over(inner).alias("next")).join(ends, "part")
+        p = p.select("left_id", F.coalesce("next", "after").alias("right_id"))
+    return p.where("right_id is not null").select(F.col("left_id").alias("pair_id"), "left_id", "right_id")
 
 
-def size_points(trees: DataFrame, points: list[int], per_point: int = 5, tolerance: float = 0.1, seed: int | None = None) -> DataFrame:
+def size_points(trees: DataFrame, points: list[int], per_point: int = 5, tolerance: float = 0.1, seed: int | None = None, pool: int = 1000) -> DataFrame:
     """(point, pair_id, left_id, right_id): for each size, the first pairs of trees near it whose mean size is within 2 % of it.
 
-    Trees near a point are put in hash order (or id order without a seed) and paired with their neighbours.
+    Trees near a point are put in hash order (or id order without a seed); the first ``pool`` of them are paired with their neighbours.  The limit on
+    ranks is applied before the shuffle, so a point's task sorts at most ``pool`` rows of each task before it.
     """
     spark = trees.sparkSession
     pts = F.broadcast(spark.createDataFrame([(p,) for p in points], "point int"))
     near = trees.select("tree_id", "n").join(pts, F.abs(F.col("n") - F.col("point")) <= tolerance * F.col("point"))
     key = F.xxhash64("tree_id", F.lit(seed)) if seed is not None else F.col("tree_id")
     w = Window.partitionBy("point").orderBy(key, "tree_id")
-    p = near.select("point", F.col("tree_id").alias("left_id"), F.lead("tree_id").over(w).alias("right_id"), ((F.col("n") + F.lead("n").over(w)) / 2).alias("mean"), F.row_number().over(w).alias("at"))
+    near = near.withColumn("at", F.row_number().over(w)).where(F.col("at") <= pool)
+    w = Window.partitionBy("point").orderBy("at")
+    p = near.select("point", F.col("tree_id").alias("left_id"), F.lead("tree_id").over(w).alias("right_id"), ((F.col("n") + F.lead("n").over(w)) / 2).alias("mean"), "at")
     p = p.where(F.col("right_id").isNotNull() & (F.abs(F.col("mean") - F.col("point")) <= 0.02 * F.col("point")))
     p = p.withColumn("rank", F.row_number().over(Window.partitionBy("point").orderBy("at"))).where(F.col("rank") <= per_point)
     return p.select("point", F.xxhash64("point", "left_id", "right_id").alias("pair_id"), "left_id", "right_id")

@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from canopy.costmodel import MachineProfile, assign
 from canopy.functions.structure import keyroot_subtrees
+from canopy.lanes.engine import LANES
 from canopy.operators.pairs import attach
 
 
@@ -62,3 +68,39 @@ def memory_chunks(tables: DataFrame, budget_cells: int) -> DataFrame:
     size = (F.col("n_rows").cast("long") + 1) * (F.col("n_cols") + 1)
     before = F.coalesce(F.sum(size).over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     return tables.withColumn("chunk", F.floor(before / budget_cells).cast("int"))
+
+
+def estimate(pairs: DataFrame, trees: DataFrame, machine: MachineProfile | None = None) -> DataFrame:
+    """(pair_id, levels, seconds): predicted time of each pair alone, level after level, if every level is one pack."""
+    m = machine or MachineProfile()
+    level = tables(pairs, trees).groupBy("pair_id", "depth").agg(F.max("n_rows").alias("steps"), F.sum("cells").alias("cells"))
+    return level.groupBy("pair_id").agg(F.count(F.lit(1)).alias("levels"), F.sum(F.col("steps") * m.packed_step + F.col("cells") * m.packed_cell).alias("seconds"))
+
+
+def lane_mix(pairs: DataFrame, trees: DataFrame, machine: MachineProfile | None = None, lanes: tuple[str, ...] = LANES) -> DataFrame:
+    """(pair_id, lane, tables, cells): which lane the run-time model gives the tables of each pair; nothing is computed."""
+    m = machine or MachineProfile()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[tuple] = []
+            for pair, sx, hx, sy, hy in zip(*[b.column(c).to_pylist() for c in ("pair_id", "l_sub", "l_kr_height", "r_sub", "r_kr_height")], strict=True):
+                r, c = np.repeat(sx, len(sy)), np.tile(sy, len(sx))
+                depth = np.repeat(hx, len(hy)) + np.tile(hy, len(hx))
+                found: dict[str, list[int]] = {}
+                small = (r == 1) | (c == 1) if "leaves" in lanes else np.zeros(len(r), bool)
+                if small.any():
+                    found["leaves"] = [int(small.sum()), int((r * c)[small].sum())]
+                for d in range(int(depth.max()) + 1):
+                    at = (depth == d) & ~small
+                    lane = assign(m, r[at], c[at], tuple(x for x in lanes if x != "leaves"))
+                    for name in set(lane.tolist()):
+                        mine = found.setdefault(name, [0, 0])
+                        mine[0] += int((lane == name).sum())
+                        mine[1] += int((r[at] * c[at])[lane == name].sum())
+                out += [(pair, name, *v) for name, v in found.items()]
+            yield pa.RecordBatch.from_arrays([pa.array(list(v), k) for v, k in zip(zip(*out, strict=True), (pa.int64(), pa.string(), pa.int64(), pa.int64()), strict=True)], ["pair_id", "lane", "tables", "cells"])
+
+    sub = F.transform("keyroots", lambda k: F.get("sizes", k))
+    p = attach(pairs, trees.withColumn("sub", sub), ["sub", "kr_height"]).select("pair_id", "l_sub", "l_kr_height", "r_sub", "r_kr_height")
+    return p.mapInArrow(run, "pair_id bigint, lane string, tables bigint, cells bigint")

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -13,6 +14,7 @@ from canopy.functions import structure as st
 from canopy.operators import pairs as pr
 from canopy.operators.distance import tree_distance
 from canopy.plans import graph, schedule
+from canopy.session import cut
 from canopy.sources import families as fam
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -429,9 +431,15 @@ def _(s, d):
     return join.size_band(t, t, 4).select("left_id", "right_id")
 
 
-@query("size_point_pairs")
+@query(
+    "size_point_pairs",
+    o.with_(o.WORD_PATHS) + """, sz AS (SELECT tree_id, count(*) AS n FROM paths GROUP BY ALL), nr AS (SELECT point::INT AS point, tree_id, n FROM sz, range(100, 1001, 100) q(point) WHERE abs(n - point) <= 0.1 * point),
+nu AS (SELECT *, row_number() OVER (PARTITION BY point ORDER BY tree_id) AS pos FROM nr QUALIFY pos <= 1000),
+pr AS (SELECT point, tree_id AS left_id, lead(tree_id) OVER w AS right_id, (n + lead(n) OVER w) / 2.0 AS mean, pos FROM nu WINDOW w AS (PARTITION BY point ORDER BY pos))
+SELECT point, left_id, right_id FROM pr WHERE right_id IS NOT NULL AND abs(mean - point) <= 0.02 * point QUALIFY row_number() OVER (PARTITION BY point ORDER BY pos) <= 5""",
+)
 def _(s, d):
-    return pr.size_points(fam.doc_words(s, d), [100, 200, 300, 400, 500, 600, 700, 800, 900, 1000])
+    return pr.size_points(fam.doc_words(s, d), [100, 200, 300, 400, 500, 600, 700, 800, 900, 1000]).select("point", "left_id", "right_id")
 
 
 @query("rollup_sizes", o.with_(o.cust_paths(), o.NODES) + ", sz AS (SELECT tree_id, count(*) AS n, max(CASE WHEN node = 0 THEN label END) AS segment FROM nodes GROUP BY ALL) SELECT segment, n // 100 AS hundreds, count(*) AS trees, sum(n)::BIGINT AS nodes FROM sz GROUP BY ROLLUP (segment, hundreds)")
@@ -526,12 +534,25 @@ def _(s, d):
     return schedule.cell_counts(pr.consecutive(t), t).select("pair_id", "cells").orderBy(F.desc("cells"), "pair_id").limit(20)
 
 
-@query("fingerprint_setops", "SELECT 0::BIGINT AS only_even")
+_SHAPES = o.with_(o.order_paths(), o.NODES) + ", sg AS (SELECT tree_id % 2 AS odd, string_agg(label || ':' || size, ' ' ORDER BY node) AS f FROM nodes GROUP BY tree_id), a AS (SELECT f FROM sg WHERE odd = 0), b AS (SELECT f FROM sg WHERE odd = 1) "
+
+
+@query(
+    "fingerprint_setops",
+    _SHAPES
+    + "SELECT 'except' AS kind, count(*) AS trees FROM (FROM a EXCEPT FROM b) UNION ALL SELECT 'intersect', count(*) FROM (FROM a INTERSECT FROM b) UNION ALL SELECT 'union', count(*) FROM (FROM a UNION FROM b)"
+    " UNION ALL SELECT 'except_all', count(*) FROM (FROM a EXCEPT ALL FROM b) UNION ALL SELECT 'intersect_all', count(*) FROM (FROM a INTERSECT ALL FROM b)",
+)
 def _(s, d):
     from canopy.operators import ops
 
-    t = fam.order_small(s, d).select("fingerprint")
-    return ops.shared_subtrees(t, t, "except").agg(F.count(F.lit(1)).alias("only_even"))
+    t = fam.order_small(s, d)
+    a, b = t.where("tree_id % 2 = 0").select("fingerprint"), t.where("tree_id % 2 = 1").select("fingerprint")
+    out = None
+    for kind in ("except", "intersect", "union", "except_all", "intersect_all"):
+        one = ops.shared_subtrees(a, b, kind).agg(F.count(F.lit(1)).alias("trees")).select(F.lit(kind).alias("kind"), "trees")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 @query("calendar_tree", "SELECT count(DISTINCT date_trunc('month', o_orderdate)) + count(DISTINCT year(o_orderdate)) + 1 AS n FROM orders")
@@ -539,7 +560,10 @@ def _(s, d):
     return fam.calendar(s, d).select(F.col("n").cast("long").alias("n"))
 
 
-@query("memory_model")
+@query("memory_model", o.with_(*_WHOLE) + """, sz AS (SELECT tree_id, count(*) AS n FROM nodes GROUP BY ALL),
+lv AS (SELECT pair_id, depth, sum((n_rows + 1) * (n_cols + 1)::BIGINT) AS whole, sum(least(n_rows, n_cols)) AS front FROM tb GROUP BY ALL), m AS (SELECT pair_id, sum(whole) AS every, sum(front) AS front, max(whole) AS level FROM lv GROUP BY ALL)
+SELECT m.pair_id, sqrt(x.n * y.n) AS n, (8 * (every + x.n * y.n))::BIGINT AS global_wave, (8 * (front + x.n * y.n))::BIGINT AS global_wave_frontier, (8 * (level + x.n * y.n))::BIGINT AS level_adaptive
+FROM m JOIN pairs USING (pair_id) JOIN sz x ON x.tree_id = left_id JOIN sz y ON y.tree_id = right_id""")
 def _(s, d):
     from canopy.operators import metrics
 
@@ -576,28 +600,162 @@ def _curve_sql(name: str, width: int, sync: str) -> str:
     return f"CASE WHEN n <= {width} THEN 2 * n - 1 ELSE ceil(n / {width}.0) * ({width} + n - 1) END * (1e-9 + {sync}) AS {name}"
 
 
-@query("cost_curves", f"SELECT n, n * n * 1e-9 AS thread, {_curve_sql('warp', 32, '2e-9')}, {_curve_sql('block', 256, '2e-8')}, {_curve_sql('multi', 2048, '1e-6')} FROM range(1, 3001) t(n)")
-def _(s, d):
-    from canopy.costmodel import MachineProfile
+_CURVES = f"SELECT n, n * n * 1e-9 AS thread, {_curve_sql('warp', 32, '2e-9')}, {_curve_sql('block', 256, '2e-8')}, {_curve_sql('multi', 2048, '1e-6')} FROM range(1, %d) t(n)"
 
-    m = MachineProfile()
 
-    def curve(width: int, sync: float):
-        n = F.col("n")
-        return F.when(n <= width, 2 * n - 1).otherwise(F.ceil(n / width) * (width + n - 1)) * (m.tu + sync)
+@query("cost_curves", _CURVES % 3001)
+def _(s, d):
+    import pandas as pd
 
-    r = s.range(1, 3001).withColumnRenamed("id", "n")
-    return r.select("n", (F.col("n") * F.col("n") * m.tu).alias("thread"), curve(m.warp, m.sync_warp).alias("warp"), curve(m.block, m.sync_block).alias("block"), curve(m.block * m.blocks, m.sync_multi).alias("multi"))
+    from canopy.costmodel import MachineProfile
+
+    n = np.arange(1, 3001)
+    return s.createDataFrame(pd.DataFrame(dict(zip(("n", "thread", "warp", "block", "multi"), (n, *MachineProfile().times(n)), strict=True))), "n bigint, thread double, warp double, block double, multi double")
 
 
 @query(
     "thresholds",
-    f"WITH c AS (SELECT n, n * n * 1e-9 AS thread, {_curve_sql('warp', 32, '2e-9')}, {_curve_sql('block', 256, '2e-8')} FROM range(1, 4097) t(n)) SELECT (SELECT max(n) + 1 FROM c WHERE warp >= thread)::DOUBLE AS theta_warp",
+    f"WITH c AS ({_CURVES % 65537}) SELECT (SELECT max(n) + 1 FROM c WHERE warp >= thread)::DOUBLE AS theta_warp, (SELECT max(n) + 1 FROM c WHERE block >= warp)::DOUBLE AS theta_block,"
+    " (SELECT nullif(max(n) + 1, 65537) FROM c WHERE multi >= block)::DOUBLE AS theta_multi",
 )
 def _(s, d):
     from canopy.costmodel import MachineProfile, crossings
 
-    return s.createDataFrame([(crossings(MachineProfile())[0],)], "theta_warp double")
+    found = [float(x) if np.isfinite(x) else None for x in crossings(MachineProfile())]
+    return s.createDataFrame([found], "theta_warp double, theta_block double, theta_multi double")
+
+
+@orders("pair_estimate", o.with_(*_SMALL) + "SELECT pair_id, count(*) AS levels, sum(steps * 1.1e-4 + cells * 4.6e-8) AS seconds FROM (SELECT pair_id, depth, max(n_rows) AS steps, sum(cells)::BIGINT AS cells FROM tb GROUP BY ALL) GROUP BY pair_id")
+def _(p, t):
+    return schedule.estimate(p, t)
+
+
+@query("lane_mix")
+def _(s, d):
+    """Lanes of the tables of word and trie pairs of 100 to 1000 nodes, from the run-time model."""
+    out = None
+    for name in ("doc_words", "doc_trie"):
+        t = fam.FAMILIES[name](s, d)
+        p = cut(pr.size_points(t, [100, 200, 300, 400, 500, 600, 700, 800, 900, 1000]))
+        m = schedule.lane_mix(p, t).join(p.select("pair_id", "point"), "pair_id").groupBy("point", "lane").agg(F.sum("tables").alias("tables"), F.sum("cells").alias("cells"))
+        m = m.withColumn("family", F.lit(name))
+        out = m if out is None else out.unionByName(m)
+    return out
+
+
+@query("cell_dependencies", o.with_(o.GEO_PATHS, o.NODES, o.CONSECUTIVE) + """, ins AS (SELECT k.tree_id, k.k, k.rl AS krl, n.node, n.rl, n.owner FROM kr k JOIN nodes n ON n.tree_id = k.tree_id AND n.node BETWEEN k.k AND k.rl),
+c AS (SELECT pair_id, x.k, y.k AS l, x.node AS i, y.node AS j, x.rl AS irl, y.rl AS jrl, x.owner AS io, y.owner AS jo, x.rl = x.krl AND y.rl = y.krl AS spine FROM pairs JOIN ins x ON x.tree_id = left_id JOIN ins y ON y.tree_id = right_id)
+SELECT pair_id, k, l, i, j, 'delete' AS role, k AS from_k, l AS from_l, i + 1 AS from_i, j AS from_j FROM c UNION ALL SELECT pair_id, k, l, i, j, 'insert', k, l, i, j + 1 FROM c
+UNION ALL SELECT pair_id, k, l, i, j, 'rename', k, l, i + 1, j + 1 FROM c WHERE spine UNION ALL SELECT pair_id, k, l, i, j, 'before', k, l, irl + 1, jrl + 1 FROM c WHERE NOT spine
+UNION ALL SELECT pair_id, k, l, i, j, 'subtrees', io, jo, i, j FROM c WHERE NOT spine""")
+def _(s, d):
+    t = fam.geo(s, d)
+    return graph.cell_dependencies(pr.consecutive(t), t)
+
+
+@query("attach_broadcast", o.with_(o.GEO_PATHS, o.CONSECUTIVE) + ", sz AS (SELECT tree_id, count(*)::INT AS n FROM paths GROUP BY ALL) SELECT pair_id, left_id, right_id, x.n AS l_n, y.n AS r_n FROM pairs JOIN sz x ON x.tree_id = left_id JOIN sz y ON y.tree_id = right_id")
+def _(s, d):
+    t = fam.geo(s, d)
+    return pr.attach(pr.consecutive(t), t, ["n"], "broadcast", pr.bytes_of(t, ["n"])).select("pair_id", "left_id", "right_id", "l_n", "r_n")
+
+
+@query("attach_merge", o.with_(o.order_paths(), o.CONSECUTIVE) + ", sz AS (SELECT tree_id, count(*)::INT AS n FROM paths GROUP BY ALL) SELECT pair_id, left_id, right_id, x.n AS l_n, y.n AS r_n FROM pairs JOIN sz x ON x.tree_id = left_id JOIN sz y ON y.tree_id = right_id")
+def _(s, d):
+    t = fam.order_small(s, d)
+    return pr.attach(pr.consecutive(t), t, ["n"], "merge").select("pair_id", "left_id", "right_id", "l_n", "r_n")
+
+
+@query("labels_full_outer", o.with_(o.WORD_PATHS) + ", sz AS (SELECT tree_id, count(*)::INT AS n FROM paths GROUP BY ALL) SELECT coalesce(tree_id, doc_id) AS tree_id, n, coalesce(quality, -1) AS quality, coalesce(toxic, -1) AS toxic FROM sz FULL JOIN labels ON doc_id = tree_id")
+def _(s, d):
+    from canopy.operators import ops
+    from canopy.sources.io import load
+
+    return ops.with_labels(fam.doc_words(s, d).select("tree_id", "n"), load(s, d, "labels"), "doc_id", "full").select("tree_id", "n", F.coalesce("quality", F.lit(-1)).alias("quality"), F.coalesce("toxic", F.lit(-1)).alias("toxic"))
+
+
+@query(
+    "session_overlap",
+    o.with_(o.session_paths()) + ", sp AS (SELECT user_id, s AS session, min(ts) AS start, max(ts) AS stop FROM e2 GROUP BY ALL)"
+    " SELECT a.user_id % 10 AS cohort, a.user_id AS l_user, a.session AS l_session, b.user_id AS r_user, b.session AS r_session FROM sp a JOIN sp b ON a.user_id % 10 = b.user_id % 10 AND a.user_id < b.user_id AND a.start <= b.stop AND b.start <= a.stop",
+)
+def _(s, d):
+    from canopy.operators import join
+    from canopy.sources.io import load
+    from canopy.streaming import sessions
+
+    x = sessions.session_spans(load(s, d, "events")).select((F.col("user_id") % 10).alias("cohort"), F.col("user_id").alias("user"), "session", "start", "end")
+    j = join.interval(x, x, "cohort", "start", "end", 21_600).where("l_user < r_user")
+    return j.select("cohort", "l_user", "l_session", "r_user", "r_session")
+
+
+@query(
+    "stratified_sample",
+    o.with_(o.order_paths()) + ", sz AS (SELECT tree_id, count(*)::INT AS n FROM paths GROUP BY ALL) SELECT tree_id, n, stratum, rank::INT AS rank FROM (SELECT tree_id, n, (n // 10)::BIGINT AS stratum, row_number() OVER (PARTITION BY n // 10 ORDER BY md5(tree_id::VARCHAR), tree_id) AS rank FROM sz) WHERE rank <= 5",
+)
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.stratified_sample(fam.order_small(s, d).select("tree_id", "n"), F.expr("n div 10"), 5)
+
+
+@query("sliding_trees", "SELECT user_id, start, count(*) AS events FROM (SELECT user_id, unnest([time_bucket(INTERVAL 1 DAY, ts), time_bucket(INTERVAL 1 DAY, ts) - INTERVAL 1 DAY]) AS start FROM events) GROUP BY ALL")
+def _(s, d):
+    from canopy.sources.io import load
+    from canopy.streaming import sessions
+
+    return sessions.window_trees(load(s, d, "events"), "2 days", "1 day").select("user_id", F.col("start").cast("timestamp_ntz").alias("start"), F.size("types").cast("long").alias("events"))
+
+
+@query("json_trees", """SELECT event_id AS tree_id, to_json({'n': 1 + 2 * len(json_keys(props)), 'labels': ['object', 'key:k', json_extract_string(props, '$.k')]})::VARCHAR AS json FROM events""")
+def _(s, d):
+    from canopy.operators import ops
+
+    return ops.to_json(fam.event_json(s, d), "n", "labels")
+
+
+@query(
+    "doc_outline_nodes",
+    o.with_(o.WORD_PATHS, """
+ol AS (SELECT tree_id, path, label FROM paths WHERE len(path) < 2 UNION ALL SELECT doc_id, [a, b], len(list_filter(string_split(s, ' '), lambda w: w <> ''))::VARCHAR FROM ds WHERE s <> '')""")
+    + "SELECT tree_id, (row_number() OVER (PARTITION BY tree_id ORDER BY path) - 1)::INT AS node, len(path)::INT AS depth, label FROM ol",
+)
+def _(s, d):
+    return st.nodes(fam.doc_outline(s, d)).select("tree_id", "node", "depth", "label")
+
+
+_GEO_DEPTH = """WITH RECURSIVE up AS (SELECT 'r' || r_regionkey AS id, CAST(NULL AS STRING) AS parent FROM region UNION ALL SELECT 'n' || n_nationkey, 'r' || n_regionkey FROM nation UNION ALL SELECT 's' || s_suppkey, 'n' || s_nationkey FROM supplier),
+dp (id, depth) AS (SELECT id, 0 FROM up WHERE parent IS NULL UNION ALL SELECT up.id, dp.depth + 1 FROM up JOIN dp ON up.parent = dp.id) SELECT id, depth FROM dp"""
+
+
+@query("geo_depth_recursive", _GEO_DEPTH)
+def _(s, d):
+    from canopy.sources.io import load
+
+    tables = {n: load(s, d, n) for n in ("region", "nation", "supplier")}
+    text = _GEO_DEPTH
+    for n in tables:
+        text = text.replace(f"FROM {n}", f"FROM {{{n}}}")
+    return s.sql(text, **tables)
+
+
+ted("ted_lane_tiles", lanes=("tiles",))
+ted("ted_cores", strategy="level_adaptive_cpu", cores=2)
+
+
+@orders("ted_label_matrix", o.with_(*_SMALL[:2], o.CONSECUTIVE, o.distance_parts("CASE WHEN y.label = 'line' THEN 2 ELSE 1.5 END", "CASE WHEN x.label = 'R' THEN 0.25 ELSE 1.5 END", "CASE WHEN x.label = y.label THEN 0 WHEN x.label = 'A' AND y.label = 'N' THEN 0.5 WHEN x.label = 'N' AND y.label = 'A' THEN 2.5 ELSE 1.5 END")) + o.DISTANCE)
+def _(p, t):
+    from canopy.costs import by_label
+
+    cost = by_label(t.sparkSession, {(None, "line"): 2.0, ("R", None): 0.25, ("A", "N"): 0.5, ("N", "A"): 2.5}, 1.5)
+    return tree_distance(p, t, cost=cost).select("pair_id", "left_id", "right_id", "distance")
+
+
+@orders("ted_position_costs", o.with_(*_SMALL[:2], o.CONSECUTIVE, o.distance_parts("2 + n.node % 2", "1 + n.node % 3", "(x.i + y.j) % 4")) + o.DISTANCE)
+def _(p, t):
+    from canopy.costs import NodeCost
+
+    cost = NodeCost(lambda _, i: 1 + i % 3, lambda _, j: 2 + j % 2, lambda _, i, __, j: (i + j) % 4)
+    return tree_distance(p, t, cost=cost).select("pair_id", "left_id", "right_id", "distance")
 
 
 @query("session_windows", o.with_(o.session_paths()) + "SELECT tree_id AS user_id, count(*) AS events FROM paths WHERE len(path) = 2 GROUP BY tree_id, path[1]")

@@ -37,6 +37,17 @@ def window_trees(events: DataFrame, width: str, slide: str | None = None, delay:
     return g.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), F.transform("x", lambda r: r["event_type"]).alias("types"))
 
 
+def session_spans(events: DataFrame, gap_hours: float = 12.0) -> DataFrame:
+    """user_id, session, start, end, events of each session of a table."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    at = F.col("ts").cast("timestamp").cast("double")
+    new = F.coalesce((at - F.lag(at).over(w) > gap_hours * 3600).cast("int"), F.lit(1))
+    e = events.withColumn("new", new).withColumn("session", F.sum("new").over(w.rowsBetween(Window.unboundedPreceding, 0)).cast("int"))
+    return e.groupBy("user_id", "session").agg(F.min("ts").alias("start"), F.max("ts").alias("end"), F.count(F.lit(1)).alias("events"))
+
+
 def _star(types, codes: dict[str, int]) -> Tree:
     """A session: a root over its events."""
     keys = [codes.setdefault(t, len(codes) + 1) for t in types]

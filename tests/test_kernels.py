@@ -15,7 +15,7 @@ LEFT, RIGHT = from_depths([0, 1, 2, 2]), from_depths([0, 1, 2, 1])
 ALL = [Options(strategy=s) for s in STRATEGIES] + [
     Options(lanes=("packed",)), Options(lanes=("wave",)), Options(lanes=("sweep",)), Options(lanes=("scalar",)), Options(lanes=("wave",), stripe=2),
     Options(direction="left"), Options(direction="auto"), Options(budget_bytes=400), Options(lanes=("tiles",), tile=(2, 3)), Options("level_adaptive_cpu", cores=3),
-    Options("level_adaptive_cpu", lanes=("packed", "tiles"), cores=2, tile=(1, 2), thresholds=Thresholds(tiles=2)), Options(thresholds=Thresholds(sweep=3)),
+    Options("level_adaptive_cpu", lanes=("packed", "tiles"), cores=2, tile=(1, 2), thresholds=Thresholds(tiles=2)), Options(thresholds=Thresholds(sweep=3)), Options(lanes=("leaves", "wave")),
     Options(thresholds=MachineProfile(scalar_table=0, scalar_cell=1, packed_cell=1, packed_step=3, sweep_table=0, sweep_step=2, sweep_cell=0.5)),
 ]
 
