@@ -25,10 +25,12 @@ WORD = r"[^\x20\x09-\x0D]+"
 
 # ---------------------------------------------------------------------------------------------- Spark side
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that every executor sees: the session's checkpoint folder; a temporary one only where none is set."""
+    """The folder that every executor sees: the session's checkpoint folder; a temporary one only where none is set and all tasks run on this machine."""
     sc = spark.sparkContext
     path = sc.getCheckpointDir() or spark.conf.get("spark.checkpoint.dir", None)
     if not path:
+        if not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="canopy-"))
         path = sc.getCheckpointDir()
     return path

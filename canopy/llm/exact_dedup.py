@@ -7,7 +7,7 @@ of each content is compared); should one do so, the digest of the whole text joi
 digests move between machines, long texts never do.
 
 Cases: null text counts as empty; all texts of white space only are equal; repeated rows are members of their group like
-any other (``kept`` holds for each row that carries the kept ``doc_id``); an empty table gives no rows; other columns
+any other (``kept`` holds for each row that carries the kept ``doc_id``; a null one is kept like another); an empty table gives no rows; other columns
 are ignored.
 """
 
@@ -61,13 +61,13 @@ def exact_duplicates(docs: DataFrame, id_bits: int = 64) -> DataFrame:
     groups = groups.select("recipe_key", "group_size", (-F.col("best.neg_id")).alias("keep_id"))
     # a hot group is one row here; the join has exchanges of its own, so the many rows on the other side are split at run time
     out = rows.select("doc_id", "text_sha256", "recipe_key").join(groups, "recipe_key")
-    return out.select("doc_id", "keep_id", "group_size", (F.col("doc_id") == F.col("keep_id")).alias("kept"), "text_sha256")
+    return out.select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256")
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
     """``docs`` without the rows that exact deduplication drops."""
     kept = exact_duplicates(docs).where("kept").select(F.col("doc_id").alias("_kept_id")).distinct()
-    return docs.join(kept, F.col("doc_id") == F.col("_kept_id"), "left_semi")
+    return docs.join(kept, F.col("doc_id").eqNullSafe(F.col("_kept_id")), "left_semi")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -445,9 +445,9 @@ def linked(docs: DataFrame, n: int = N, percent: int = PERCENT, often: int = OFT
 
 
 def keep_one(docs: DataFrame, n: int = N, percent: int = PERCENT) -> DataFrame:
-    """``docs`` with one document of each component, the one with the smallest doc_id."""
-    kept = joined(docs, n, percent).where("doc_id = component_id").select(F.col("doc_id").alias("_kept_id")).distinct()
-    return docs.join(kept, F.col("doc_id") == F.col("_kept_id"), "left_semi")
+    """``docs`` with one document of each component, the one with the smallest doc_id; rows without an id stay unless they copy one that has."""
+    kept = joined(docs, n, percent).where("doc_id <=> component_id").select(F.col("doc_id").alias("_kept_id")).distinct()
+    return docs.join(kept, F.col("doc_id").eqNullSafe(F.col("_kept_id")), "left_semi")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

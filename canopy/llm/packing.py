@@ -25,6 +25,8 @@ from canopy.llm.common import cut, digits_for, place, slices
 
 SEQUENCE = 2048
 CLOSING_ID = 1
+#: Places of patterns that may be broadcast (five numbers each); beyond, their table is joined like any other.
+MOST_PLACES = 500_000
 PIECES = "doc_id bigint, start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint, dig string"
 
 
@@ -109,7 +111,7 @@ def packed(docs: DataFrame, name: str = "byte_bpe_50k", most: int = SEQUENCE, cl
     table = spark.createDataFrame(places, schema)
     ranked = place(parts, ["length"], ["doc_id", "start"], F.lit(1), digits_for(sum(histogram.values())))
     on = (F.col("length") == F.col("p_length")) & F.col("run_start").between(F.col("first_rank"), F.col("last_rank"))
-    out = ranked.join(F.broadcast(table), on)
+    out = ranked.join(F.broadcast(table) if len(places) <= MOST_PLACES else table, on)
     sequence = (F.col("first_sequence") + F.col("run_start") - F.col("first_rank")).alias("sequence_id")
     return out.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", sequence, "offset")
 

@@ -523,6 +523,35 @@ def test_html_hard_pages(spark):
     assert sorted((r["page_id"], r["n_chars"]) for r in got)[:5] == [(1, 0), (1, 0), (1, 4), (1, 4), (2, 20_000 * 12 - 1)] and len(got) == 6
 
 
+HARD = [(1, "same words here and there", "en", "a", 5), (1, "same words here and there", "en", "a", 5), (1, "other words under one id", "en", "a", 6), (2, None, None, None, None), (2, "", "en", "b", 0), (3, "x " * 40_000, "en", "b", 7), (None, "no id at all", "en", None, 3)]
+NAMES = "doc_id bigint, text string, lang string, source string, n_chars bigint, key int, rank int, host string, dig string, row int, cls string, token int, label int, score double, kept boolean, places int"
+
+
+def hard(spark):
+    """Nulls in every column, repeated rows and ids, ties, a long text, and extra columns named like the operators' own."""
+    return spark.createDataFrame([(*r, *[None] * 11) for r in HARD], NAMES).repartition(3)
+
+
+def test_hard_rows_in_every_operator(spark):
+    d, labels = hard(spark), spark.createDataFrame([(1, 1, 0), (None, 0, 1), (3, None, None)], "doc_id bigint, quality int, toxic int")
+    n = len(HARD)
+    for out in (
+        mixing.mixed_sizes(d), ngram_join.joined(d), ngram_join.linked(d), exact_dedup.exact_duplicates(d), quality_rules.quality_rules(d), secret_scan.secrets(d),
+        quality_classifier.classified(d, labels), toxicity.classified(d, labels), token_counts.token_counts(d, f"{shared_dir(spark)}/cache-hard"),
+    ):
+        assert out.count() == n
+    dedup = exact_dedup.exact_duplicates(d).collect()
+    assert sorted(r["group_size"] for r in dedup) == [1, 1, 1, 2, 2, 2, 2] and all(r["kept"] is not None for r in dedup)
+    joined = ngram_join.joined(d).where("doc_id = 2").collect()
+    assert {(r["n_shingles"], r["component_id"]) for r in joined} == {(0, 2)}
+    assert packing.packed(d).agg({"length": "sum"}).first()[0] == sum(len(tokens.load().encode(r[1])) // 4 + 1 for r in HARD)
+    for stage in (exact_dedup.keep_first(d), ngram_join.keep_one(d, 5, 80), mixing.mixed_rows(d).select(*d.columns), quality_classifier.keep_good(d, labels)):
+        assert stage.columns == d.columns and stage.count() >= 0
+    none = d.where("false")
+    for stage in (exact_dedup.keep_first(none), ngram_join.keep_one(none, 5, 80), mixing.mixed_rows(none).select(*d.columns), quality_classifier.keep_good(none, labels), packing.packed(none)):
+        assert stage.count() == 0
+
+
 def test_pipeline(spark, tmp_path):
     import corpus_pipeline as cp
 
