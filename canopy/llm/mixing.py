@@ -160,11 +160,13 @@ def mixed_rows(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, cap: int =
     # the caller's columns travel in one struct, so that none can clash with names used here
     whole = docs.select(F.struct("*").alias("_doc"), F.col("doc_id").alias("_doc_id"), same.alias("_key"), F.col("text").cast("string").alias("_text"))
     on = F.col("_doc_id").eqNullSafe(F.col("_id")) & (F.col("_key") == F.col("_same"))
-    single = whole.join(cuts.where("_copies = 1"), on).select("_doc", "_text", "_cuts")
-    # rows repeated whole share their cuts: one of them emits all; where there are none, this branch reads nothing but the cuts
-    again = whole.join(cuts.where("_copies > 1"), on).groupBy("_id", "_same").agg(F.first(F.struct("_doc", "_text", "_cuts")).alias("r")).select("r.*")
+    each = whole.join(cuts.where("_copies = 1"), on).select("_doc", "_text", "_cuts")
+    if cuts.where("_copies > 1").limit(1).count():
+        # rows repeated whole share their cuts: one of them emits all.  Texts move a second time, so only where there are such rows
+        again = whole.join(cuts.where("_copies > 1"), on).groupBy("_id", "_same").agg(F.first(F.struct("_doc", "_text", "_cuts")).alias("r"))
+        each = each.unionByName(again.select("r.*"))
     tokens = F.regexp_extract_all(F.col("_text"), F.lit(r"[^\x20\x09-\x0D]+[\x20\x09-\x0D]*"), F.lit(0))
-    each = single.unionByName(again).withColumn("_tokens", tokens).withColumn("_cut", F.explode("_cuts"))
+    each = each.withColumn("_tokens", tokens).withColumn("_cut", F.explode("_cuts"))
     piece = F.slice("_tokens", (F.col("_cut.from_word") + 1).cast("int"), F.col("_cut.n_words").cast("int"))
     each = each.select("_doc", piece.alias("_piece"), F.col("_cut.rank").alias("_rank"), F.col("_cut.block").alias("_block"), F.col("_cut.n_words").alias("n_words"), F.col("_cut.block_word").alias("block_word"))
     s = slots(p, shard_slots)

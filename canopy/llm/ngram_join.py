@@ -311,6 +311,7 @@ class Join:
         rows = rows.where((F.col("salt") >= 0) | (F.col("low") < F.col("high")))
         often = (F.col("salt") >= 0) | (F.col("met") > MANY)
         rows = cut(rows.select("token", "c64", "meta", F.pmod("c64", F.lit(SALTS)).cast("int").alias("salt"), often.alias("often")).distinct())
+        self.prefixes = rows
         few = rows.where("not often")
         a, b = _unpack(few, "a"), _unpack(few, "b")
         near = a.join(b, "token").where((F.col("a") < F.col("b")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent)).select("a", "b")
@@ -394,6 +395,7 @@ class Join:
         pairs, many = self.candidates()
         many = cut(many)
         first = cut(self.named(pairs).unionByName(self.namesakes()).distinct())
+        drop(self.prefixes)
         links = self.verified(first)
         label = components(links)
         # around frequent tokens: pairs of different components, not looked at yet
