@@ -55,6 +55,14 @@ def main() -> None:
     for s in ("keyroot_seq", "strategy_seq", "level_naive", "global_wave"):
         timed(f"words400_{s}", lambda s=s: tree_distance(w400, words, strategy=s))
     timed("words200_graph_ordered", lambda: tree_distance(w200, words, strategy="graph_ordered"))
+    # 1000 nodes: the plain program against adaptive levels, one core each, and against adaptive levels with all cores of the machine
+    w1000 = cut(w_pairs.where("point = 1000").limit(1))
+    one = lambda **how: (lambda: tree_distance(w1000, words, partitions=1, **how))
+    timed("words1000_one_pair_keyroot_seq", one(strategy="keyroot_seq"))
+    timed("words1000_one_pair_strategy_seq", one(strategy="strategy_seq"))
+    timed("words1000_one_pair_level_adaptive", one())
+    timed("words1000_one_pair_level_adaptive_cpu", one(strategy="level_adaptive_cpu", cores=int(cpus)))
+    rows["speedup_1000_over_keyroot_seq"] = round(took["words1000_one_pair_keyroot_seq"] / took["words1000_one_pair_level_adaptive"], 2)
     timed("synthetic_1000", lambda: tree_distance(consecutive(fam.synthetic(spark, [1000] * 9)), fam.synthetic(spark, [1000] * 9)))
     rows["speedup_over_keyroot_seq"] = round(took["words400_keyroot_seq"] / took["words400_level_adaptive"], 2)
     rows["speedup_over_level_naive"] = round(took["words400_level_naive"] / took["words400_level_adaptive"], 2)

@@ -60,10 +60,10 @@ def three_versions(spark: SparkSession, folder: str, family: str, points: list[i
 
 
 def lanes_one_by_one(spark: SparkSession, folder: str, family: str, points: list[int] = POINTS) -> dict[str, float]:
-    """Total seconds as lanes are added: one cell at a time, then waves, then sweeps, then packing."""
+    """Total seconds as lanes are added: tables one after the other, then packs of them, then sweeps of large ones, then leaves without tables."""
     p, t = _near(spark, folder, family, points)
-    sets = (("scalar",), ("scalar", "wave"), ("scalar", "wave", "sweep"), ("packed", "wave", "sweep"))
-    return {"+".join(s): _seconds(p, t, 1, lanes=s) for s in sets}
+    lanes = ("scalar", "packed", "sweep", "leaves")
+    return {"+".join(lanes[: k + 1]): _seconds(p, t, 1, lanes=lanes[: k + 1]) for k in range(len(lanes))}
 
 
 def memory_by_size(spark: SparkSession, folder: str, family: str, points: tuple[int, ...] = (100, 200, 300, 400)) -> DataFrame:

@@ -593,7 +593,7 @@ def _(p, t):
 
 @query("synthetic_shape")
 def _(s, d):
-    return st.profile(fam.synthetic(s, [1000, 2000, 3000]))
+    return st.profile(fam.synthetic(s, list(range(1000, 9001, 1000))))
 
 
 def _curve_sql(name: str, width: int, sync: str) -> str:
@@ -822,29 +822,59 @@ def _(s, d):
     return workloads.characteristics(s, d)
 
 
+def _two_families(s: SparkSession, make: Callable[[str], DataFrame]) -> DataFrame:
+    """The same rows for word and character trees, named in column ``family``."""
+    both = [make(name).withColumn("family", F.lit(name)) for name in ("doc_words", "doc_trie")]
+    return both[0].unionByName(both[1])
+
+
 @query("memory_by_size")
 def _(s, d):
     from canopy.operators import workloads
 
-    return workloads.memory_by_size(s, d, "doc_words")
+    return _two_families(s, lambda name: workloads.memory_by_size(s, d, name))
 
 
 @query("level_spread_200")
 def _(s, d):
     from canopy.operators import workloads
 
-    return workloads.level_spread(s, d)
+    return _two_families(s, lambda name: workloads.level_spread(s, d, name))
+
+
+@query("time_by_size")
+def _(s, d):
+    """Mean seconds of a pair at 100 to 1000 nodes: the plain sequential program and the adaptive levels, word and character trees."""
+    from canopy.operators import workloads
+
+    return _two_families(s, lambda name: workloads.sizes_by_strategy(s, d, name, ("keyroot_seq", "level_adaptive")))
+
+
+@query("time_by_strategy_200")
+def _(s, d):
+    """Mean seconds of a pair of 100 and 200 nodes in every strategy."""
+    from canopy.lanes.engine import STRATEGIES
+    from canopy.operators import workloads
+
+    return _two_families(s, lambda name: workloads.sizes_by_strategy(s, d, name, STRATEGIES, [100, 200]))
+
+
+@query("lanes_added")
+def _(s, d):
+    from canopy.operators import workloads
+
+    return s.createDataFrame(list(workloads.lanes_one_by_one(s, d, "doc_words", [100, 200, 300, 400]).items()), "lanes string, seconds double")
 
 
-@query("time_by_size_words")
+@query("wave_slowdown_200")
 def _(s, d):
     from canopy.operators import workloads
 
-    return workloads.sizes_by_strategy(s, d, "doc_words", ("keyroot_seq", "level_adaptive"), [100, 200])
+    return s.createDataFrame(list(workloads.wave_against_sequential(s, d).items()), "measure string, value double")
 
 
 @query("budget_sweep")
 def _(s, d):
     from canopy.operators import workloads
 
-    return s.createDataFrame(list(workloads.budgets(s, 300).items()), "share int, seconds double")
+    return s.createDataFrame(list(workloads.budgets(s, 1500).items()), "share int, seconds double")
