@@ -59,7 +59,6 @@ def main() -> None:
     w1000 = cut(w_pairs.where("point = 1000").limit(1))
     one = lambda **how: (lambda: tree_distance(w1000, words, partitions=1, **how))
     timed("words1000_one_pair_keyroot_seq", one(strategy="keyroot_seq"))
-    timed("words1000_one_pair_strategy_seq", one(strategy="strategy_seq"))
     timed("words1000_one_pair_level_adaptive", one())
     timed("words1000_one_pair_level_adaptive_cpu", one(strategy="level_adaptive_cpu", cores=int(cpus)))
     rows["speedup_1000_over_keyroot_seq"] = round(took["words1000_one_pair_keyroot_seq"] / took["words1000_one_pair_level_adaptive"], 2)
