@@ -344,10 +344,13 @@ class Join:
 
         A token of G classes gets about G / SALT_ROWS salts: its left rows are dealt over them, its right rows go to each.
         """
-        size = many.groupBy("token", F.pmod("a", F.lit(SALTS)).alias("s")).agg(F.count(F.lit(1)).alias("k")).groupBy("token").agg(F.sum("k").alias("k")).where("k > 1")
+        rows = many.withColumn("s", F.pmod("a", F.lit(SALTS)))
+        here = rows.groupBy("token", "s").agg(F.count(F.lit(1)).alias("k"))
+        size = here.groupBy("token").agg(F.sum("k").alias("k")).where("k > 1")
         size = size.select("token", F.least(F.lit(4096), 1 + F.expr(f"k div {SALT_ROWS}")).cast("int").alias("salts"))
-        rows = many.join(size, "token")
-        x = rows.withColumn("part", F.pmod(F.col("a"), F.col("salts")).cast("int")).drop("salts", "salt")
+        # as with centres, the number goes to each residue that the token has, so rows of one token don't meet in one task
+        rows = rows.join(here.select("token", "s").join(size, "token"), ["token", "s"])
+        x = rows.withColumn("part", F.pmod(F.col("a"), F.col("salts")).cast("int")).drop("salts", "salt", "s")
         y = rows.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)))
         y = y.select("token", "part", F.col("a").alias("b"), F.col("na").alias("nb"), F.col("pa").alias("pb"), *[F.col(f"{c}a").alias(f"{c}b") for c in extra])
         fit = (F.col("a") < F.col("b")) & _fits(F.col("na"), F.col("pa"), F.col("nb"), F.col("pb"), self.percent) & where
@@ -400,9 +403,11 @@ class Join:
         label = components(links)
         # around frequent tokens: pairs of different components, not looked at yet
         by_name = self.classes.select(F.col("c64").alias("a"), "rep").join(label, F.col("rep") == F.col("node"), "left")
-        m = many.drop("salt").join(by_name.select("a", "rep", F.coalesce("component", "rep").alias("ca")), "a")
-        several = m.groupBy("token").agg(F.min("ca").alias("low"), F.max("ca").alias("high")).where("low < high").select("token")
-        m = cut(m.join(several, "token", "left_semi").drop("a").withColumnRenamed("rep", "a"))
+        m = many.join(by_name.select("a", "rep", F.coalesce("component", "rep").alias("ca")), "a")
+        here = m.groupBy("token", "salt").agg(F.min("ca").alias("low"), F.max("ca").alias("high"))
+        several = here.groupBy("token").agg(F.min("low").alias("low"), F.max("high").alias("high")).where("low < high").select("token")
+        several = here.select("token", "salt").join(several, "token")
+        m = cut(m.join(several, ["token", "salt"], "left_semi").drop("a", "salt").withColumnRenamed("rep", "a"))
         rest = cut(self.meetings(m, ["c"], F.col("ca") != F.col("cb")).select("a", "b").distinct().join(first, ["a", "b"], "left_anti"))
         drop(many, m, first)
         if rest.limit(1).count():
