@@ -423,12 +423,20 @@ def _(s, d):
     return join.size_band(t, t, 4).select("left_id", "right_id")
 
 
-@query("size_band_pairs_whole", o.with_(o.order_paths(), o.NODES) + ", sz AS (SELECT tree_id, count(*) AS n FROM nodes GROUP BY ALL) SELECT a.tree_id AS left_id, b.tree_id AS right_id FROM sz a JOIN sz b ON abs(a.n - b.n) <= 4")
+@query(
+    "size_band_pairs_whole",
+    o.with_(o.order_paths(), o.NODES) + ", sz AS (SELECT tree_id, count(*) AS n FROM nodes GROUP BY ALL), cl AS (SELECT n, min(tree_id) AS rep FROM sz GROUP BY n)"
+    " SELECT a.tree_id, any_value(cl.rep) AS rep, count(*) AS n_partners FROM sz a JOIN sz b ON abs(a.n - b.n) <= 4 JOIN cl ON cl.n = a.n GROUP BY a.tree_id",
+)
 def _(s, d):
     from canopy.operators import join
 
-    t = fam.order_small(s, d)
-    return join.size_band(t, t, 4).select("left_id", "right_id")
+    # trees of one size have the same partners: sizes are paired, by their least tree, and trees are counted through them
+    t = fam.order_small(s, d).select("tree_id", "n")
+    sizes = t.groupBy("n").agg(F.min("tree_id").alias("tree_id"), F.count(F.lit(1)).alias("members"))
+    met = join.size_band(sizes, sizes, 4).join(sizes.select(F.col("tree_id").alias("right_id"), "members"), "right_id")
+    met = met.groupBy(F.col("left_id").alias("rep")).agg(F.sum("members").alias("n_partners"))
+    return t.join(sizes.select("n", F.col("tree_id").alias("rep")), "n").join(met, "rep").select("tree_id", "rep", "n_partners")
 
 
 @query(
