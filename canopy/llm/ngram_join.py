@@ -43,6 +43,8 @@ OFTEN, MAP_BITS = 8, 24
 FULL = 0.25
 #: Classes at an unmarked token beyond which it counts as frequent too; salts of a frequent token; classes for each salt in pair joins.
 MANY, SALTS, SALT_ROWS = 32, 64, 256
+#: Pairs of a class beyond which its set is copied to several parts; at most so many classes are (classes under a HOT_CLASSES-th of all pairs are not).
+PAIR_ROWS, HOT_CLASSES = 64, 50_000
 #: Orders 2 and 3 look at this many times the least prefix.
 LONGER = 2
 FLUSH, PART_TOKENS = 2_000_000, 4_000_000
@@ -367,24 +369,35 @@ class Join:
         name = lambda s: c.select(F.col("rep").alias(s), F.col("cls").alias(f"cls_{s}"))
         pairs = cut(pairs.join(name("a"), "a").join(name("b"), "b"))
 
-        def attach(left: DataFrame, right: DataFrame, side: str) -> DataFrame:
-            # sort-merge at every size: sets are long, pairs short and many, and hot pairs are split at run time
+        def hot(pairs: DataFrame) -> dict[str, DataFrame]:
+            # classes of very many pairs, by side: fewer than HOT_CLASSES by the limit on their rows, so they may be broadcast
+            rows = max(PAIR_ROWS, pairs.count() // HOT_CLASSES)
+            many = {s: pairs.groupBy(s).agg(F.count(F.lit(1)).alias("k")).where(F.col("k") > rows) for s in ("a", "b")}
+            return {s: cut(m.select(s, F.expr(f"1 + k div {rows}").cast("int").alias("parts"))) for s, m in many.items()}
+
+        def attach(left: DataFrame, right: DataFrame, side: str, parts: dict[str, DataFrame]) -> DataFrame:
+            # sort-merge at every size: sets are long, pairs short and many; a hot class's pairs are dealt over parts and its set goes to each
             own = right.select(F.col("doc_id").alias(side), F.col("cls").alias(f"cls_{side}"), *[F.col(x).alias(f"{x}_{side}") for x in right.columns if x not in ("doc_id", "cls")])
-            return left.join(own.hint("merge"), [side, f"cls_{side}"])
+            few, one = F.broadcast(parts[side]), F.coalesce("parts", F.lit(1))
+            left = left.join(few, side, "left").withColumn("part", F.pmod(F.xxhash64("b" if side == "a" else "a"), one).cast("int")).drop("parts")
+            own = own.join(few, side, "left").withColumn("part", F.explode(F.sequence(F.lit(0), one - 1))).drop("parts")
+            return left.join(own.hint("merge"), [side, f"cls_{side}", "part"]).drop("part")
 
+        parts = hot(pairs)
         p = cut(self.docs.mapInArrow(_ordered(self.shared, send(self.asked(pairs)), self.n, self.percent), _ddl(_ORDERED)))
         least = F.ceil((F.col("n_a") + F.col("n_b")) * self.percent / (100 + self.percent) - 1e-9)
         need = least + F.least(F.col("q_a") - F.col("n_a"), F.col("q_b") - F.col("n_b"))
         agree = lambda k, twins: F.size(F.array_intersect(f"{k}_a", f"{k}_b")) >= need - F.least(f"{twins}_a", f"{twins}_b")
-        met = attach(attach(pairs, p, "a"), p, "b").where(agree("second", "twins2") & agree("third", "twins3"))
+        met = attach(attach(pairs, p, "a", parts), p, "b", parts).where(agree("second", "twins2") & agree("third", "twins3"))
         left = cut(met.select(*pairs.columns).distinct())
-        drop(pairs, p)
+        drop(pairs, p, *parts.values())
+        parts = hot(left)
         t = cut(self.docs.mapInArrow(_whole(send(self.asked(left)), self.n), _ddl(_WHOLE)))
-        v = attach(attach(left, t, "a"), t, "b")
+        v = attach(attach(left, t, "a", parts), t, "b", parts)
         both = F.size(F.array_intersect("tokens_a", "tokens_b"))
         either = F.size("tokens_a") + F.size("tokens_b") - both
         found = cut(v.where(100 * both >= self.percent * either).select("a", "b").distinct())
-        drop(left, t)
+        drop(left, t, *parts.values())
         return found
 
     def links(self) -> DataFrame:

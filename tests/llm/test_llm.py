@@ -158,14 +158,16 @@ def brute_join(data, n, percent):
     return {i: (len(sets[i]), find(i)) for i in ids}
 
 
-@pytest.mark.parametrize("n,percent,often", [(4, 85, 8), (5, 80, 1)])
-def test_ngram_join(docs, n, percent, often):
+@pytest.mark.parametrize("n,percent,often,pair_rows", [(4, 85, 8, 64), (5, 80, 1, 1)])
+def test_ngram_join(docs, monkeypatch, n, percent, often, pair_rows):
+    monkeypatch.setattr(ngram_join, "PAIR_ROWS", pair_rows)
     got = by_id(ngram_join.joined(docs, n, percent, often))
     assert {i: (r["n_shingles"], r["component_id"]) for i, r in got.items()} == brute_join(rows(), n, percent)
 
 
-@pytest.mark.parametrize("n,percent,often", [(4, 85, 8), (4, 60, 0)])
-def test_ngram_links(spark, n, percent, often):
+@pytest.mark.parametrize("n,percent,often,pair_rows", [(4, 85, 8, 64), (4, 60, 0, 1)])
+def test_ngram_links(spark, monkeypatch, n, percent, often, pair_rows):
+    monkeypatch.setattr(ngram_join, "PAIR_ROWS", pair_rows)  # 1: every class of two pairs is dealt over parts
     # a group of near copies: every pair counts, not a spanning tree; and copies of one of them
     base = [f"w{k}" for k in range(60)]
     data = [(k, " ".join([*base[: k % 20], f"edit{k}", *base[k % 20 :]])) for k in range(24)] + [(24, " ".join(base)), (25, " ".join(base)), (26, None), (27, "one"), (28, " ".join(base[:30]))]
