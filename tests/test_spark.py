@@ -147,3 +147,12 @@ def test_whole_queries_take_all_orders(spark):
 def test_every_query_has_a_schema(spark):
     assert len(queries.QUERIES) > 80 and set(queries.SQL) <= set(queries.QUERIES)
     assert queries.QUERIES["ted_orders"](spark, SF).count() > 0
+
+
+def test_interval_join_sees_fractions_of_a_second(spark):
+    from canopy.operators import join
+
+    rows = [(1, "a", "10:00:00.1", "10:00:05.2"), (1, "b", "10:00:05.3", "10:00:07"), (1, "c", "10:00:05.2", "10:00:05.25")]
+    x = spark.createDataFrame(rows, "g int, id string, s string, e string").selectExpr("g", "id", "cast('2024-01-01 ' || s as timestamp_ntz) as start", "cast('2024-01-01 ' || e as timestamp_ntz) as end")
+    got = {(r["l_id"], r["r_id"]) for r in join.interval(x, x, "g", "start", "end", 2).where("l_id < r_id").collect()}
+    assert got == {("a", "c")}
