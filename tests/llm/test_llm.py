@@ -574,3 +574,25 @@ def test_pipeline(spark, tmp_path):
     assert kept == {c for _, c in want.values()}
     assert sum(r["length"] for r in frames[-1].collect()) > 0
     assert cp.run(spark, d).count() == frames[-1].count()
+
+
+def test_common_lines_go_from_the_text(spark):
+    line = " ".join(f"notice{k}" for k in range(40))
+    own = lambda k: [f"v{k}x{j}" for j in range(60)]
+    again = lambda k: [f"v{k}x{j % 5}" for j in range(45)] + [f"v{k}y{j}" for j in range(15)]
+    data = [(k, " ".join(own(k)[:30]) + f"\n{line}\n \n" + " ".join(own(k)[30:]), "h") for k in range(6)]
+    data += [(6, f" {line.upper()}\t\n" + " ".join(again(6)) + "\u00e9", "h"), (7, f"{line}\n" + " ".join(again(7)), "g"), (8, " ".join(again(6)) + f"\n{line}", None)]
+    data += [(8, " ".join(again(6)) + f"\n{line}\n{line}", "h")] * 2 + [(10, None, "h"), (11, "", "h")]
+    # words on both sides of a line that goes are neighbours then
+    data += [(9, " ".join(f"a b\n{line}\nc d" if j == 7 else "a b c d" for j in range(14)) + " " + " ".join(f"z{j}" for j in range(55)), "h")]
+    got = quality_rules.quality_rules(spark.createDataFrame(data, "doc_id bigint, text string, source string").repartition(3)).collect()
+    seen = Counter()
+    for i, t, h in data:
+        stay = [x for x in re.split("(?<=\n)", t or "") if h != "h" or x.strip(" \t\n").lower() != line]
+        left = "".join(stay) if t and "".join(stay) != t else None
+        w = WORD.findall(left or t or "")
+        g = Counter(zip(w, w[1:], w[2:], strict=False))
+        cover = {q + k for q in range(len(w) - 2) if g[tuple(w[q : q + 3])] > 1 for k in range(3)}
+        seen[i, left, len(cover), len(WORD.findall(t or "")) - len(w)] += 1
+    assert Counter((r["doc_id"], r["left_text"], r["left_repeat_words"], r["removed_words"]) for r in got) == seen
+    assert sum(r["left_text"] is not None for r in got) == 10
